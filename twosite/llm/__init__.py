@@ -1,10 +1,19 @@
 """Corpus operators for training data. Nothing outside of this package imports it but `__spark_entry__`."""
 
-from twosite.llm import bpe_transducer, html_text, packing, url_filter
+from twosite.llm import bpe_transducer, html_text, packing, suffix_repeats, url_filter
 
 
 def queries():
-    return {f.__name__: f for f in (bpe_transducer.op4_bpe_transducer, html_text.op5_line_blocks, packing.op7_sum_of_squares, url_filter.op9_url_bloom)}
+    return {
+        f.__name__: f
+        for f in (
+            suffix_repeats.op2_interval_tree,
+            bpe_transducer.op4_bpe_transducer,
+            html_text.op5_line_blocks,
+            packing.op7_sum_of_squares,
+            url_filter.op9_url_bloom,
+        )
+    }
 
 
 def oracle_sql():
