@@ -1,6 +1,6 @@
 """Corpus operators for training data. Nothing outside of this package imports it but `__spark_entry__`."""
 
-from twosite.llm import bpe_transducer, html_text, packing, suffix_repeats, url_filter
+from twosite.llm import bpe_transducer, html_text, minmax_dedup, packing, suffix_repeats, url_filter
 
 
 def queries():
@@ -11,6 +11,7 @@ def queries():
             bpe_transducer.op4_bpe_transducer,
             html_text.op5_line_blocks,
             packing.op7_sum_of_squares,
+            minmax_dedup.op8_minmax,
             url_filter.op9_url_bloom,
         )
     }
