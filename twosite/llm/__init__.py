@@ -1,6 +1,6 @@
 """Corpus operators for training data. Nothing outside of this package imports it but `__spark_entry__`."""
 
-from twosite.llm import bpe_transducer, html_text, minmax_dedup, packing, suffix_repeats, url_filter
+from twosite.llm import bpe_transducer, html_text, line_frequency, maxscore, minmax_dedup, packing, suffix_repeats, url_filter
 
 
 def queries():
@@ -8,8 +8,10 @@ def queries():
         f.__name__: f
         for f in (
             suffix_repeats.op2_interval_tree,
+            line_frequency.op3_line_frequency,
             bpe_transducer.op4_bpe_transducer,
             html_text.op5_line_blocks,
+            maxscore.op6_maxscore,
             packing.op7_sum_of_squares,
             minmax_dedup.op8_minmax,
             url_filter.op9_url_bloom,
@@ -18,4 +20,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op9_url_bloom": url_filter.ORACLE}
+    return {"op3_line_frequency": line_frequency.ORACLE, "op6_maxscore": maxscore.ORACLE, "op9_url_bloom": url_filter.ORACLE}
