@@ -1,12 +1,13 @@
 """Corpus operators for training data. Nothing outside of this package imports it but `__spark_entry__`."""
 
-from twosite.llm import bpe_transducer, html_text, line_frequency, maxscore, minmax_dedup, packing, suffix_repeats, url_filter
+from twosite.llm import attention_quality, bpe_transducer, html_text, line_frequency, maxscore, minmax_dedup, packing, suffix_repeats, url_filter
 
 
 def queries():
     return {
         f.__name__: f
         for f in (
+            attention_quality.op1_attention,
             suffix_repeats.op2_interval_tree,
             line_frequency.op3_line_frequency,
             bpe_transducer.op4_bpe_transducer,
