@@ -1,6 +1,6 @@
 """Corpus operators for training data. Nothing outside of this package imports it but `__spark_entry__`."""
 
-from twosite.llm import attention_quality, bpe_transducer, html_text, line_frequency, maxscore, minmax_dedup, packing, suffix_repeats, url_filter
+from twosite.llm import attention_quality, bpe_transducer, html_text, line_alignment, line_frequency, maxscore, minmax_dedup, packing, suffix_repeats, url_filter
 
 
 def queries():
@@ -16,6 +16,7 @@ def queries():
             packing.op7_sum_of_squares,
             minmax_dedup.op8_minmax,
             url_filter.op9_url_bloom,
+            line_alignment.op10_line_alignment,
         )
     }
 
