@@ -27,9 +27,9 @@ from pyspark.sql import functions as F
 from twosite.llm.common import table, texts_of
 
 #: Words whose ids a worker keeps; the cache starts anew beyond it, which changes no result.
-WORDS_KEPT = 400_000
-#: States that a worker keeps; the transducer is determinised anew beyond it.
-STATES_KEPT = 300_000
+WORDS_KEPT = 900_000
+#: States that a worker keeps. Beyond it, bytes without an arc are followed without making states.
+STATES_KEPT = 80_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -47,9 +47,6 @@ class MergeTransducer:
         self.starts = {token[:n] for token in ranks for n in range(1, len(token))}
         self.pairs: dict[tuple[int, int], bool] = {}
         self.alone: dict[int, bool] = {}
-        self._reset()
-
-    def _reset(self) -> None:
         root = (b"", -1, ((),))
         self.states = [root]
         self.number = {root: 0}
@@ -118,16 +115,44 @@ class MergeTransducer:
         whole = self.ranks.get(piece)
         if whole is not None:
             return [whole]
-        if len(self.states) > STATES_KEPT:
-            self._reset()
         out: list[int] = []
         arcs, state = self.arcs, 0
-        for byte in piece:
-            state, settled = arcs.get(state << 8 | byte) or self._arc(state, byte)
+        for i, byte in enumerate(piece):
+            arc = arcs.get(state << 8 | byte)
+            if arc is None:
+                if len(self.states) >= STATES_KEPT:
+                    return out + self._follow(state, piece, i)
+                arc = self._arc(state, byte)
+            state, settled = arc
             if settled:
                 out += settled
         return out + list(self.states[state][2][-1]) if piece else out
 
+    def _follow(self, state: int, piece: bytes, at: int) -> list[int]:
+        """Tokens after those that the path to `state` has emitted, for a piece read up to `at`: the same steps without states."""
+        suffix, settled, chains = self.states[state]
+        ranks, pairs, starts = self.ranks, self.pairs, self.starts
+        base = at - len(suffix)
+        ends = [c[-1] if c else settled for c in chains]  # last token of the encoding that ends at base + i
+        sizes = [0] * len(chains)
+        opened = base
+        for i in range(at + 1, len(piece) + 1):
+            for start in range(opened, i):
+                token = ranks.get(piece[start:i])
+                if token is not None:
+                    fits = pairs.get((ends[start - base], token))
+                    if fits or fits is None and self.may_follow(ends[start - base], token):
+                        ends.append(token)
+                        sizes.append(i - start)
+                        break
+            while opened < i and piece[opened:i] not in starts:
+                opened += 1
+        out, i = [], len(piece) - base
+        while i >= len(chains):
+            out.append(ends[i])
+            i -= sizes[i]
+        return [*chains[i], *reversed(out)]
+
 
 def category_class(initial: str) -> str:
     """Character-class body of all code points whose general category begins with `initial`."""
@@ -148,25 +173,38 @@ WHITE_SPACE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u2
 
 def compile_pattern(pattern: str) -> re.Pattern:
     """Compile a split pattern that uses \\p{L}, \\p{N}, \\s and \\S, with the meaning that Unicode gives them."""
-    letters, numbers = category_class("L"), category_class("N")
+    return re.compile(_spelled(pattern, {"\\p{L}": category_class("L"), "\\p{N}": category_class("N"), "\\s": WHITE_SPACE}))
+
+
+def _spelled(pattern: str, classes: dict[str, str]) -> str:
     out, inside, i = [], False, 0
     while i < len(pattern):
-        two, five = pattern[i : i + 2], pattern[i : i + 5]
-        if five in ("\\p{L}", "\\p{N}"):
-            body = letters if five[3] == "L" else numbers
-            out.append(body if inside else f"[{body}]")
-            i += 5
-        elif two == "\\s":
-            out.append(WHITE_SPACE if inside else f"[{WHITE_SPACE}]")
-            i += 2
-        elif two == "\\S":
-            out.append(f"[^{WHITE_SPACE}]")
-            i += 2
+        for name, body in classes.items():
+            if pattern.startswith(name, i):
+                out.append(body if inside else f"[{body}]")
+                i += len(name)
+                break
         else:
+            if pattern.startswith("\\S", i):
+                out.append(f"[^{classes['\\s']}]")
+                i += 2
+                continue
             inside = pattern[i] == "[" or inside and pattern[i] != "]"
             out.append(pattern[i])
             i += 1
-    return re.compile("".join(out))
+    return "".join(out)
+
+
+#: Texts of these characters only: among them letters, digits and blanks are the same to Python's classes and to Unicode's.
+PLAIN = re.compile("[\x00-\x1b\x20-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f]*")
+
+
+def compile_plain(pattern: str) -> re.Pattern | None:
+    """The pattern for `PLAIN` texts in Python's own classes, which match faster; None where it has a bracket that they cannot spell."""
+    out = pattern.replace("[^\\s\\p{L}\\p{N}]", "(?:[^\\s\\w]|_)")
+    if "[" in out.replace("[^\\s\\w]", ""):
+        return None
+    return re.compile(out.replace("\\p{L}", "[^\\W\\d_]").replace("\\p{N}", "\\d"))
 
 
 class Utf8Stream:
@@ -207,14 +245,17 @@ class ByteBpe:
 
     def __init__(self, rank_path: str, pattern: str):
         self.machine = MergeTransducer(read_ranks(rank_path))
-        self.find = compile_pattern(pattern).findall
+        self.exact = compile_pattern(pattern).findall
+        plain = compile_plain(pattern)
+        self.plain = plain.findall if plain else self.exact
         self.words: dict[str, bytes] = {}
 
     def encode_packed(self, text: str) -> bytes:
         """Ids of `text` as little-endian unsigned 32-bit integers."""
         words = self.words
+        pieces = self.plain(text) if PLAIN.fullmatch(text) else self.exact(text)
         try:
-            return b"".join(map(words.__getitem__, pieces := self.find(text)))
+            return b"".join(map(words.__getitem__, pieces))
         except KeyError:
             if len(words) > WORDS_KEPT:
                 words.clear()
