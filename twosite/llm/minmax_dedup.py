@@ -5,7 +5,7 @@ a signature; the share of equal values estimates the Jaccard similarity without
 Bands of the signature propose candidates; similarity on the full sets decides.
 
 Plan: documents with equal shingle sets form one class and go on as one row. Of the classes that share a band, each is compared with the band's hub,
-its smallest class, on the full sets: m pairs for m classes. Confirmed links make components. Pairs inside a component need no look any more; those between
+one of them by a hash that differs by band and turn, on the full sets: m pairs for m classes. Confirmed links make components. Pairs inside a component need no look any more; those between
 components that still share a band go through an exact prefix join over the full sets, which makes only pairs that can reach the threshold.
 So no link between components is left out where a band was shared, and no band is multiplied out.
 
@@ -30,6 +30,8 @@ from twosite.llm.thinning import thin
 PERMUTATIONS = 60
 #: Bands and values in each: a pair of similarity 0.85 shares a band but for 2 in 10 million, one of 0.8 but for 8 in 100,000.
 BANDS, WIDTH = 24, 5
+#: Turns in which a band's classes are compared with one of them, another one each turn, before the exact join closes what is left.
+HUB_TURNS = 2
 
 _UPPER = bytes(range(65, 91))
 _FOLD = bytes.maketrans(_UPPER, _UPPER.lower())
@@ -158,6 +160,13 @@ def candidates(sets: DataFrame, percent: int) -> DataFrame:
     return one.join(two, (one["t"] == two["t"]) & (F.col("a") < F.col("b")) & (F.col("ra") != F.col("rb")) & enough).select("a", "b").distinct()
 
 
+def _mixed(buckets: DataFrame, roots: DataFrame) -> DataFrame:
+    """The buckets that hold more than one component, with the root of each class."""
+    placed = buckets.join(roots, F.col("c") == F.col("node"), "left").select("band", "key", "c", "n", F.coalesce("root", "c").alias("root"))
+    mixed = placed.groupBy("band", "key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band", "key")
+    return placed.join(mixed, ["band", "key"], "left_semi")
+
+
 def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutations: int = PERMUTATIONS, bands: int = BANDS, width: int = WIDTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id, k (row key), n_shingles, component_id, kept."""
     kind = docs.schema[id_col].dataType.simpleString()
@@ -166,23 +175,30 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     light = cut(made)
     classes = light.where("n > 0").groupBy("digest").agg(F.min(F.struct("k", "n", "bands")).alias("one")).select(F.col("digest").alias("c"), "one.k", "one.n", "one.bands")
     spread = classes.select("c", "k", "n", F.posexplode("bands").alias("band", "key"))
-    full = spread.groupBy("band", "key").agg(F.count("*").alias("m"), F.min(F.struct("c", "n")).alias("hub")).where("m > 1")
-    buckets = cut(spread.join(full, ["band", "key"]).select("band", "key", "c", "k", "n", "hub"))
+    full = spread.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1").select("band", "key")
+    buckets = cut(spread.join(full, ["band", "key"]).select("band", "key", "c", "k", "n"))
     names = buckets.select("c", "k").distinct()
     wanted = thin(keyed.where("text is not null"), names).mapInArrow(_full_sets(shingle), "c binary, n long, shingles array<long>")
     sets = cut(wanted.join(names.select("c"), "c", "left_semi").dropDuplicates(["c"]))
 
-    near = F.least("n", "hub.n") * 100 >= F.greatest("n", "hub.n") * percent
-    star = buckets.where((F.col("hub.c") < F.col("c")) & near).select(F.col("hub.c").alias("a"), F.col("c").alias("b")).distinct()
-    edges = cut(confirm(star, sets, percent))
-    roots, behind = connect(edges)
-    placed = buckets.select("band", "key", "c").join(roots, F.col("c") == F.col("node"), "left").select("band", "key", "c", F.coalesce("root", "c").alias("root"))
-    mixed = placed.groupBy("band", "key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band", "key")
-    open_ = placed.join(mixed, ["band", "key"], "left_semi").select("c", "root").distinct()
-    more = confirm(candidates(sets.join(open_, "c"), percent), sets, percent)
-    edges = cut(edges.unionByName(more))
-    drop_cut(behind)
-    roots, _ = connect(edges)
+    roots, behind = None, None
+    for turn in range(HUB_TURNS):
+        if roots is None:
+            placed = buckets.withColumn("root", F.col("c"))
+        else:
+            placed = _mixed(buckets, roots)
+        hubs = placed.groupBy("band", "key").agg(F.min_by(F.struct("c", "n", "root"), F.xxhash64("c", "band", F.lit(turn))).alias("hub"))
+        near = F.least("n", "hub.n") * 100 >= F.greatest("n", "hub.n") * percent
+        pairs = placed.join(hubs, ["band", "key"]).where((F.col("hub.root") != F.col("root")) & near).select(F.least("c", "hub.c").alias("a"), F.greatest("c", "hub.c").alias("b")).distinct()
+        edges = confirm(pairs, sets, percent)
+        edges = edges if roots is None else edges.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b")))
+        roots, after = connect(edges)
+        if behind is not None:
+            drop_cut(behind)
+        behind = after
+    still = _mixed(buckets, roots).select("c", "root").distinct()
+    more = confirm(candidates(sets.join(still, "c"), percent), sets, percent)
+    roots, _ = connect(more.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b"))))
     rooted = light.join(roots, F.col("digest") == F.col("node"), "left").select("id", "k", "n", F.coalesce("root", "digest").alias("root"))
     least = rooted.where("n > 0").groupBy("root").agg(F.min("id").alias("component"))
     component = F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id"))
