@@ -24,41 +24,90 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.bpe_transducer import WHITE_SPACE
+from twosite.llm.bpe_transducer import WHITE_SPACE, compile_plain
 from twosite.llm.common import table, texts_of
 
 WINDOW = 4096
 CLOSING_ID = 2
-#: Words whose ids a worker keeps.
-WORDS_KEPT = 400_000
+#: Fixed value: the pattern by which the vocabulary splits lower-case text.
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+"
+#: Pieces whose ids a worker keeps; the cache starts anew beyond it, which changes no result.
+PIECES_KEPT = 1_200_000
+#: Texts whose new pieces are learnt together.
+TEXTS_AT_ONCE = 64
 #: Sequence numbers of one partition; partitions count in steps of it.
 SPAN = 1 << 34
 
 
 class WordTokenizer:
-    """Ids by the `tokenizers` library, kept by word. For vocabularies whose splitting drops white space, so a word's ids do not depend on its neighbours."""
+    """Ids by the `tokenizers` library for a vocabulary that drops white space, lower-cases and marks the last token of each piece.
+
+    A text's ids are those of its pieces, so they are kept by piece. New pieces are encoded in one call with blanks between; the mark on a
+    piece's last token tells them apart again. Words with characters for which cutting here is not
+    known to be the same (beyond U+024F, numbers that are not digits, separators that only some call blanks) go to the library as they are.
+    """
+
+    END = "</w>"
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
+        from tokenizers.normalizers import Sequence
+        from tokenizers.pre_tokenizers import ByteLevel, WhitespaceSplit
+        from tokenizers.pre_tokenizers import Sequence as Chain
 
         self.library = Tokenizer.from_file(path)
+        # The same vocabulary and merges for pieces that are already normal, lower-case and apart.
+        self.bare = Tokenizer.from_file(path)
+        self.bare.normalizer, self.bare.pre_tokenizer = Sequence([]), Chain([WhitespaceSplit(), ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.bare.encode_special_tokens = True
         self.library.encode_special_tokens = True
         self.find = re.compile(f"[^{WHITE_SPACE}]+").findall
-        self.words: dict[str, bytes] = {}
+        self.split = compile_plain(PIECES).findall
+        self.plain = re.compile("[\x00-\x1b\x20-\xb1\xb4-\xb8\xba\xbb\xbf-\u012f\u0131-\u024f]*").fullmatch
+        vocabulary = self.library.get_vocab()
+        self.last = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.last[[i for token, i in vocabulary.items() if token.endswith(self.END)]] = True
+        self.pieces: dict[str, bytes] = {}
+
+    def _learn(self, pieces: list[str]) -> None:
+        ids = np.array(self.bare.encode_batch_fast([" ".join(pieces)], add_special_tokens=False)[0].ids, "<u4")
+        ends = np.flatnonzero(self.last[ids]) + 1
+        if len(ends) != len(pieces):
+            raise ValueError("the vocabulary does not mark the ends of pieces")
+        raw, ends = ids.tobytes(), (4 * ends).tolist()
+        self.pieces.update(zip(pieces, [raw[a:b] for a, b in zip([0, *ends], ends, strict=False)], strict=True))
+
+    def _odd(self, word: str) -> str:
+        """A word that goes to the library as it is, kept under a name that no piece has."""
+        name = " " + word
+        if name not in self.pieces:
+            self.pieces[name] = np.array(self.library.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+        return name
+
+    def _cut_up(self, text: str) -> list[str]:
+        if self.plain(text):
+            return self.split(text.lower())
+        out: list[str] = []
+        for word in self.find(text):
+            if self.plain(word):
+                out += self.split(word.lower())
+            else:
+                out.append(self._odd(word))
+        return out
+
+    def packed_many(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text as little-endian unsigned 32-bit integers."""
+        if len(self.pieces) > PIECES_KEPT:
+            self.pieces.clear()
+        found = [self._cut_up(t) for t in texts]
+        if unknown := list(set().union(*found).difference(self.pieces)):
+            self._learn(unknown)
+        piece = self.pieces.__getitem__
+        return [b"".join(map(piece, f)) for f in found]
 
     def packed(self, text: str) -> bytes:
-        words, pieces = self.words, self.find(text)
-        try:
-            return b"".join(map(words.__getitem__, pieces))
-        except KeyError:
-            if len(words) > WORDS_KEPT:
-                words.clear()
-            new = [p for p in dict.fromkeys(pieces) if p not in words]
-            found = {p: np.array(e.ids, "<u4").tobytes() for p, e in zip(new, self.library.encode_batch(new, add_special_tokens=False), strict=True)}
-            out = b"".join([words.get(p) or found.get(p, b"") for p in pieces])
-            words.update((p, ids) for p, ids in found.items() if len(p) <= 64)
-            return out
+        return self.packed_many([text])[0]
 
 
 _LOADED: dict[str, WordTokenizer] = {}
@@ -156,7 +205,9 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, id_col: str
             nonlocal key_type
             for batch in batches:
                 key_type = batch.column(0).type
-                yield from zip(batch.column(0).to_pylist(), (tokenizer.packed(t) + closing for t in texts_of(batch.column(1))), strict=True)
+                ids, texts = batch.column(0).to_pylist(), texts_of(batch.column(1))
+                for at in range(0, len(ids), TEXTS_AT_ONCE):
+                    yield from zip(ids[at : at + TEXTS_AT_ONCE], [p + closing for p in tokenizer.packed_many(texts[at : at + TEXTS_AT_ONCE])], strict=True)
 
         rows, names = [], ["id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
 
