@@ -11,11 +11,16 @@ from twosite.llm.url_filter import blocked_bloom, might_hold
 KEYS_A_BLOCK, MOST_BLOCKS = 16, 1 << 18
 
 
-def thin(rows: DataFrame, keys: DataFrame) -> DataFrame:
-    """Rows whose column `k` may be among the column `k` of `keys`: a blocked Bloom filter of checked size inside the scan."""
+def may_hold(keys: DataFrame):
+    """Predicate on a column `k`: it may be among the column `k` of `keys`. A blocked Bloom filter of checked size, for use inside the scan."""
     n = keys.count()
     if n == 0:
-        return rows.where(F.lit(False))
+        return F.lit(False)
     blocks = min(MOST_BLOCKS, max(64, 1 << (n // KEYS_A_BLOCK).bit_length()))
     words = blocked_bloom(keys.select(F.col("k").alias("key")), blocks).scalar()
-    return rows.where(might_hold(words, F.col("k"), blocks))
+    return F.coalesce(might_hold(words, F.col("k"), blocks), F.lit(True))
+
+
+def thin(rows: DataFrame, keys: DataFrame) -> DataFrame:
+    """Rows whose column `k` may be among the column `k` of `keys`."""
+    return rows.where(may_hold(keys))
