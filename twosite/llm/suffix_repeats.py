@@ -148,35 +148,40 @@ def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def _emit_segments(length: int):
+    """Marks of each document: anchor, digest, id, k, pos, lead, size, times, extent. Equal segments in a row, as a text with a short period has
+    them, are one mark: `times` of them over `extent` bytes."""
+
     def run(batches):
         for batch in batches:
             ids, ks, texts = batch.column(0), batch.column(1).to_numpy(), batch.column(2)
-            rows, sizes, digests, parts = [], [], [], []
+            rows, parts, held = [], [], 0
             for i in range(batch.num_rows):
                 data = _bytes_of(texts[i].as_py())
                 if len(data) < length:
                     continue
                 anchor, place, first, last = segments(data, length)
                 view, digest = memoryview(data), xxhash.xxh3_64_intdigest
-                digests += [digest(view[a : b + length]) for a, b in zip(first.tolist(), last.tolist(), strict=True)]
-                parts.append((anchor, first, place - first, last - first + length))
+                digests = np.array([digest(view[a : b + length]) for a, b in zip(first.tolist(), last.tolist(), strict=True)], np.uint64).view(np.int64)
+                new = np.flatnonzero(np.concatenate(([True], (anchor[1:] != anchor[:-1]) | (digests[1:] != digests[:-1]))))
+                end = np.concatenate((new[1:], [len(anchor)]))
+                parts.append((anchor[new], digests[new], first[new], (place - first)[new], (last - first)[new] + length, end - new, last[end - 1] - first[new] + length))
                 rows.append(i)
-                sizes.append(len(anchor))
-                if len(digests) > 200_000:
-                    yield _segment_batch(ids, ks, rows, sizes, digests, parts)
-                    rows, sizes, digests, parts = [], [], [], []
+                held += len(new)
+                if held > 200_000:
+                    yield _segment_batch(ids, ks, rows, parts)
+                    rows, parts, held = [], [], 0
             if rows:
-                yield _segment_batch(ids, ks, rows, sizes, digests, parts)
+                yield _segment_batch(ids, ks, rows, parts)
 
     return run
 
 
-def _segment_batch(ids, ks, rows, sizes, digests, parts):
-    at = np.repeat(rows, sizes)
-    anchor, first, lead, size = (np.concatenate(x) for x in zip(*parts, strict=True))
+def _segment_batch(ids, ks, rows, parts):
+    at = np.repeat(rows, [len(p[0]) for p in parts])
+    anchor, digest, *small = (np.concatenate(x) for x in zip(*parts, strict=True))
     return pa.RecordBatch.from_arrays(
-        [pa.array(anchor), pa.array(np.array(digests, np.uint64).view(np.int64)), ids.take(pa.array(at)), pa.array(ks[at]), pa.array(first.astype(np.int32)), pa.array(lead.astype(np.int32)), pa.array(size.astype(np.int32))],
-        names=["anchor", "digest", "id", "k", "pos", "lead", "size"],
+        [pa.array(anchor), pa.array(digest), ids.take(pa.array(at)), pa.array(ks[at]), *[pa.array(x.astype(np.int32)) for x in small]],
+        names=["anchor", "digest", "id", "k", "pos", "lead", "size", "times", "extent"],
     )
 
 
@@ -256,14 +261,15 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     """Spans of repeated bytes as (id, k, spans), one row per key of `_keyed`; and the written tables that it reads."""
     kind = docs.schema[id_col].dataType.simpleString()
     keyed = _keyed(docs, id_col, text_col)
-    marks = cut(keyed.select("id", "k", "text").mapInArrow(_emit_segments(length), f"anchor long, digest long, id {kind}, k long, pos int, lead int, size int"))
-    shared = marks.groupBy("anchor").agg(F.count("*").alias("n"), F.min("digest").alias("d0"), F.max("digest").alias("d1")).where("n > 1")
+    marks = cut(keyed.select("id", "k", "text").mapInArrow(_emit_segments(length), f"anchor long, digest long, id {kind}, k long, pos int, lead int, size int, times int, extent int"))
+    shared = marks.groupBy("anchor").agg(F.sum("times").alias("n"), F.min("digest").alias("d0"), F.max("digest").alias("d1")).where("n > 1")
     places = cut(marks.join(shared.select("anchor", (F.col("d0") != F.col("d1")).alias("mixed")), "anchor"))
     drop_cut(marks)
-    alike = places.where("not mixed").select("id", "k", F.col("pos").alias("start"), (F.col("pos") + F.col("size")).alias("stop"))
+    # Segments that are equal to another one are repeats as a whole: all of an anchor, or one after the other in a text.
+    alike = places.where("not mixed or times > 1").select("id", "k", F.col("pos").alias("start"), (F.col("pos") + F.col("extent")).alias("stop"))
 
     mixed = places.where("mixed")
-    distinct = mixed.groupBy("anchor", "digest").agg(F.count("*").alias("n"), F.min_by(F.struct("id", "k", "pos", "lead", "size"), F.struct("k", "pos")).alias("one"))
+    distinct = mixed.groupBy("anchor", "digest").agg(F.sum("times").alias("n"), F.min_by(F.struct("id", "k", "pos", "lead", "size"), F.struct("k", "pos")).alias("one"))
     wanted = distinct.select("one.id", "one.k", F.struct("anchor", "digest", "one.pos", "one.lead", "one.size").alias("x")).groupBy("id", "k").agg(F.collect_list("x").alias("want"))
     # Rows with one key have one text.
     held = keyed.select("id", "k", "text").join(wanted, keyed["k"].eqNullSafe(wanted["k"]) & keyed["id"].eqNullSafe(wanted["id"])).select("want", "text")
@@ -280,7 +286,7 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     extents = cut(extents.unionByName(counted).unionByName(several))
     drop_cut(texts)
 
-    unlike = mixed.join(extents, ["anchor", "digest"]).select("id", "k", (F.col("pos") + F.col("start")).alias("start"), (F.col("pos") + F.col("stop")).alias("stop"))
+    unlike = mixed.where("times = 1").join(extents, ["anchor", "digest"]).select("id", "k", (F.col("pos") + F.col("start")).alias("start"), (F.col("pos") + F.col("stop")).alias("stop"))
     spans = alike.unionByName(unlike).groupBy("id", "k").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
     return spans, [places, extents]
 
