@@ -113,6 +113,20 @@ def merge(*words: DataFrame) -> DataFrame:
     return out.groupBy("word").agg(F.bit_or("bits").alias("bits"))
 
 
+def merge_tree(words: list[DataFrame], fan_in: int = 8) -> DataFrame:
+    """OR of many filters in levels of `fan_in`, where one merger would read too many."""
+    while len(words) > 1:
+        words = [merge(*words[i : i + fan_in]) for i in range(0, len(words), fan_in)]
+    return words[0]
+
+
+def bits_in_common(a: DataFrame, b: DataFrame) -> DataFrame:
+    """One row: bits set in each of two filters and in both, for `overlap_from_fill`."""
+    both = a.select("word", F.col("bits").alias("x")).join(b.select("word", F.col("bits").alias("y")), "word", "full")
+    total = lambda c: F.coalesce(F.sum(F.bit_count(c)), F.lit(0)).cast("long")
+    return both.agg(total(F.col("x")).alias("a"), total(F.col("y")).alias("b"), total(F.col("x").bitwiseAND(F.col("y"))).alias("both"))
+
+
 def finalize(words: DataFrame, spec: BloomSpec) -> DataFrame:
     """One row: `filter`, all words in order."""
     every = words.sparkSession.range(-(-spec.bits // 64)).join(words, F.col("id") == F.col("word"), "left").select("id", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))

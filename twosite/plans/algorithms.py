@@ -7,23 +7,30 @@ from pyspark.sql import DataFrame
 
 from twosite.bloom import BloomSpec, key_of
 from twosite.model import Cluster, JoinQuery
-from twosite.plans.planner import JoinRun, filter_on, finish, localize, reaccess_db
+from twosite.plans.planner import JoinRun, combined, filter_on, finish, localize, reaccess_db
 from twosite.transfer import Ledger, ship_all, ship_by_hash, ship_grouped
 
 #: Hints by the strategy of the final join.
 STRATEGIES = {"auto": (None, "auto"), "broadcast_db": ("broadcast", "db"), "broadcast_lake": ("broadcast", "lake"), "repartition": ("shuffle_hash", "db"), "sort_merge": ("merge", "db"), "hash": ("shuffle_hash", "lake")}
 
 
+#: Bytes of lake rows that the database broadcasts if told so beforehand.
+BROADCAST_BYTES = 25 << 20
+
+
 def _note_filter(ledger: Ledger, cluster: Cluster, spec: BloomSpec, both_ways: bool = False) -> None:
     """Filter bytes: local filters to their merger, the global one to the other site's workers, and back for the second filter."""
     ledger.note("filter_bytes", (cluster.db_workers + cluster.lake_workers) * spec.bytes * (2 if both_ways else 1))
 
 
-def db_side_join(q: JoinQuery, cluster: Cluster = Cluster(), bloom: BloomSpec | None = None, final: str = "auto", db_hash_exposed: bool = False, reaccess: str = "rescan", covering: DataFrame | None = None) -> JoinRun:
+def db_side_join(q: JoinQuery, cluster: Cluster = Cluster(), bloom: BloomSpec | None = None, final: str = "auto", db_hash_exposed: bool = False, reaccess: str = "rescan", covering: DataFrame | None = None, size_hint: int | None = None) -> JoinRun:
     """The lake sends its localised rows to the database, which joins. With a filter, the lake scan drops rows without a partner first.
 
-    Unless the database's hash is known outside, rows arrive by group and the database shuffles again, or broadcasts, as `final` says.
+    Unless the database's hash is known outside, rows arrive by group and the database shuffles again, or broadcasts, as `final` says. With `auto`,
+    `size_hint` (bytes expected from the lake) picks the broadcast of few lake rows beforehand; without it, sizes at run time decide.
     """
+    if final == "auto" and size_hint is not None and size_hint <= BROADCAST_BYTES and q.how in ("inner", "keep_db"):
+        final = "broadcast_lake"
     ledger, held, stages = Ledger(), [], []
     t, lake = localize(q, q.db), localize(q, q.lake)
     if bloom is not None and q.may_reduce_lake:
@@ -94,12 +101,12 @@ def local_join(build: str, impl: str) -> tuple[str | None, str]:
 
 def zigzag_join(
     q: JoinQuery, cluster: Cluster = Cluster(), bloom_db: BloomSpec | None = None, bloom_lake: BloomSpec | None = None,
-    reaccess: str = "rescan", build: str = "auto", join_impl: str = "auto", covering: DataFrame | None = None, to_lake: bool = True, deliver_to: str | None = None,
+    reaccess: str = "rescan", build: str = "auto", join_impl: str = "auto", covering: DataFrame | None = None, to_lake: bool = True, deliver_to: str | None = None, combine: bool = False,
 ) -> JoinRun:
     """Filters both ways: database keys reduce the lake, the reduced lake's keys reduce the database rows, and both meet on lake workers.
 
     The lake is scanned once. What the first filter leaves is shuffled by the shared hash and kept on disk, so the second filter and the join read the shuffled rows.
-    `to_lake=False` leaves out the first filter (an ablation).
+    `to_lake=False` leaves out the first filter (an ablation). `combine` counts equal lake rows before the shuffle.
     """
     bloom_db = bloom_db or BloomSpec(1 << 20)
     bloom_lake = bloom_lake or bloom_db
@@ -109,6 +116,9 @@ def zigzag_join(
     if to_lake and q.may_reduce_lake:
         lake = filter_on(source, q, bloom_db).apply(lake, key_of(q.keys))
         stages += ["filter on database keys", "filter to the lake"]
+    if combine:
+        q, lake = combined(q, lake)
+        stages.append("equal lake rows combined")
     lake = ship_by_hash(ledger.track(lake, "lake_shuffle"), q.keys, cluster.lake_workers).persist(StorageLevel.DISK_ONLY)
     held = [*held, lake]
     stages.append("lake scan and shuffle, kept on disk")

@@ -107,6 +107,11 @@ def scan_cost(df: DataFrame, columns: list[str]) -> dict[str, float | str]:
     return {"seconds": seconds, "bytes": total, "read_schema": plan[plan.find("ReadSchema") :].split("\n")[0]}
 
 
+def scan_report(df: DataFrame) -> DataFrame:
+    """Rows of each task of a scan: how evenly blocks were dealt."""
+    return df.groupBy(F.spark_partition_id().alias("task")).agg(F.count(F.lit(1)).alias("tuples"))
+
+
 def scans_of(run: JoinRun, table_path_part: str) -> int:
     """Scans of a table in the executed plan, subqueries included."""
     plan = run.result._jdf.queryExecution().executedPlan().toString()

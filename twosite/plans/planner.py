@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from contextlib import contextmanager
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
@@ -107,9 +108,12 @@ def finish(q: JoinQuery, t: DataFrame, lake: DataFrame, ledger: Ledger, hint: st
     return deliver(out, ledger) if deliver_to == "db" else ledger.track(out, "result")
 
 
-def preaggregate(df: DataFrame, keep: list[str]) -> DataFrame:
-    """Equal rows as one with their number, before a shuffle; for queries that count."""
-    return df.groupBy(*keep).agg(F.count(F.lit(1)).alias("times"))
+def combined(q: JoinQuery, lake: DataFrame) -> tuple[JoinQuery, DataFrame]:
+    """For queries that only count: equal lake rows become one with their number before the shuffle, and the count becomes its sum."""
+    if q.how != "inner" or any(re.sub(r"\s", "", a).lower() not in ("count(*)", "count(1)") for a in q.aggs.values()):
+        raise ValueError("rows can be combined beforehand only for counts of an inner join")
+    rows = lake.groupBy(*lake.columns).agg(F.count(F.lit(1)).alias("times"))
+    return replace(q, lake_cols={**q.lake_cols, "times": "times"}, aggs={n: "sum(times)" for n in q.aggs}), rows
 
 
 @contextmanager
