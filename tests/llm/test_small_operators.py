@@ -119,6 +119,8 @@ PAGES = [
      'Head & line\nOne two three\nFour five é "'),
     ("<body><header>site</header><div class=sidebar><p>links and more links of all kinds</p></div><div><p>A long first block of the text of this page, with words.</p><p>Short.</p><p>Another long block of the text of this page.</p></div><footer>foot</footer>",
      "A long first block of the text of this page, with words.\nShort.\nAnother long block of the text of this page."),
+    ("<body class='has-sidebar'><div class='cookie-notice'>We use cookies on all pages here</div><article class=post><div class='article-header'><h1>T</h1></div><p>Text of the page.</p><div class='share-buttons'>Share</div></article>", "T\nText of the page."),
+    ("<div role=navigation>a b c</div><p>Words of a page that has no article.<br>More words.</p><section class=comments><article class=comment><p>me too, says a reader of it</p></article></section>", "Words of a page that has no article. More words."),
     (None, ""), ("", ""), ("<nav>only</nav>", ""), ("plain words only", "plain words only"), ("<article><p>cut off in a ta", "cut off in a ta"), ("<article><p>cut</p><a hre", "cut"),
 ]
 

@@ -21,10 +21,12 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Write `df` to the shared folder and read it back: later plans start there and survive lost executors."""
+    """Write `df` to the shared folder and read it back: later plans start there and survive lost executors. The table goes when the session ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
+    hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(hadoop)  # with the session's JVM, at the latest
     out = spark.read.schema(df.schema).parquet(path)
     out._cut_path = path
     return out

@@ -46,6 +46,20 @@ _MARKS = re.compile(
 )
 
 
+#: Names that tell what a page has, not what an element is, and names that are furniture only outside of an article.
+_ABOUT_PAGE = re.compile(r"(?:has|with|without|no|not|is)[-_]", re.I)
+_IN_ARTICLE = re.compile(r"(?:^|[\s_-])(?:header|tags|legal|side|login|menu\w*)(?:$|[\s_-])", re.I)
+
+
+def is_furniture(attributes: str, in_article: bool) -> bool:
+    """Whether class, id or role mark an element as page furniture."""
+    for found in _NAMED.findall(attributes):
+        for name in "".join(found).split():
+            if _MARKS.search(name) and not _ABOUT_PAGE.match(name) and not (in_article and _IN_ARTICLE.search(name)):
+                return True
+    return False
+
+
 def page_lines(html: str) -> tuple[list[tuple[str, int, int]], bool]:
     """Lines as (text, weight, link characters), and whether the page names an article."""
     open_tags: list[tuple[str, bool, bool]] = []  # name, hides what it holds, is an article
@@ -109,7 +123,7 @@ def page_lines(html: str) -> tuple[list[tuple[str, int, int]], bool]:
                     break
         marked = False
         if attributes and name not in ("html", "body", "article", "main", "h1"):
-            marked = any(_MARKS.search(a or b or c) for a, b, c in _NAMED.findall(attributes)) or bool(re.search(r"(?:^|\s)hidden(?:\s|=|$)|display\s*:\s*none", attributes))
+            marked = is_furniture(attributes, articles > 0) or bool(re.search(r"(?:^|\s)hidden(?:\s|=|$)|display\s*:\s*none", attributes))
         hides = marked or name in _FURNITURE and not (name == "header" and articles)
         is_article = name in _ARTICLE and not hidden
         named |= is_article
