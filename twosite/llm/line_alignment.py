@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twosite.llm.common import cut, table
-from twosite.llm.thinning import may_hold, thin
+from twosite.llm.thinning import may_hold, settled, thin
 
 #: Classes that a rare line is in at most, and its characters at least.
 RARE_CLASSES, RARE_CHARS = 16, 12
@@ -146,7 +146,7 @@ def align_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     text = F.col("text")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
     rows = docs.select(row, F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text"))
-    rows = rows.withColumn("c", F.unhex(F.md5("text"))).withColumn("k", F.xxhash64("c"))
+    rows = settled(rows.withColumn("c", F.unhex(F.md5("text"))).withColumn("k", F.xxhash64("c")))
     touched = F.coalesce(may_hold(acts.select("k")) & text.isNotNull(), F.lit(False))
     n_lines = F.coalesce(F.size(F.split(text, "\n")), F.lit(0)).cast("long")
     rest = rows.where(~touched).select("row", "text", F.when(text.isNull(), 0).otherwise(n_lines).cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_removed"))

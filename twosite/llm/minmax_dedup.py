@@ -5,7 +5,7 @@ a signature; the share of equal values estimates the Jaccard similarity without
 Bands of the signature propose candidates; similarity on the full sets decides.
 
 Plan: documents with equal shingle sets form one class and go on as one row. Of the classes that share a band, each is compared with the band's hub,
-one of them by a hash that differs by band and turn, on the full sets: m pairs for m classes. Confirmed links make components. Pairs inside a component need no look any more; those between
+one of them by a hash that differs by band, on the full sets: m pairs for m classes. Confirmed links make components. Pairs inside a component need no look any more; those between
 components that still share a band go through an exact prefix join over the full sets, which makes only pairs that can reach the threshold.
 So no link between components is left out where a band was shared, and no band is multiplied out.
 
@@ -24,14 +24,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twosite.llm.common import cut, drop_cut, table
-from twosite.llm.thinning import thin
+from twosite.llm.thinning import may_hold, settled, thin
 
 #: Permutations; a signature has twice as many values.
 PERMUTATIONS = 60
 #: Bands and values in each: a pair of similarity 0.85 shares a band but for 2 in 10 million, one of 0.8 but for 8 in 100,000.
 BANDS, WIDTH = 24, 5
-#: Turns in which a band's classes are compared with one of them, another one each turn, before the exact join closes what is left.
-HUB_TURNS = 2
+#: One band in so many is compared first.
+HUB_SHARE = 3
 
 _UPPER = bytes(range(65, 91))
 _FOLD = bytes.maketrans(_UPPER, _UPPER.lower())
@@ -116,7 +116,7 @@ def connect(edges: DataFrame) -> tuple[DataFrame, DataFrame | None]:
     """Smallest reachable node of each node of `edges` (a, b), by alternating large-star and small-star rounds (Kiveris et al., 2014).
     Returns (node, root) and the written table behind it."""
     now = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
-    last = None
+    last = _mark(now)
     while True:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         # Large star: larger neighbours of a node move to its smallest one.
@@ -126,12 +126,17 @@ def connect(edges: DataFrame) -> tuple[DataFrame, DataFrame | None]:
         least = large.groupBy("b").agg(F.min("a").alias("m"))
         small = large.join(least, "b").select(F.col("m").alias("x"), F.col("a").alias("y")).unionByName(least.select(F.col("m").alias("x"), F.col("b").alias("y")))
         new = cut(small.where("x < y").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct())
-        mark = new.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first()
+        mark = _mark(new)
         drop_cut(now)
         now = new
-        if tuple(mark) == last:
+        if mark == last:
             return now.select(F.col("b").alias("node"), F.col("a").alias("root")), now
-        last = tuple(mark)
+        last = mark
+
+
+def _mark(edges: DataFrame) -> tuple:
+    """Number and sum of hashes of the edges: two equal marks, and a round has changed nothing."""
+    return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first())
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -148,12 +153,14 @@ def candidates(sets: DataFrame, percent: int) -> DataFrame:
     Shingles are put in one order, rare ones first. Two sets with the wanted similarity meet in a shingle so early in both that
     enough shingles follow it; other pairs are never made. `sets`: c, n, shingles, root.
     """
-    tokens = sets.select("c", "n", "root", F.explode("shingles").alias("t"))
+    # Tokens travel with short names of their class and root; pairs get the full names back.
+    named = sets.select(F.xxhash64("c").alias("c8"), "c", "n", "root")
+    tokens = sets.select(F.xxhash64("c").alias("c8"), F.xxhash64("root").alias("r8"), F.explode("shingles").alias("t"))
     # A shingle of one component only proposes no pair, but it takes its place in the order.
-    rare = tokens.groupBy("t").agg(F.count("*").alias("df"), (F.min("root") != F.max("root")).alias("meets"))
-    placed = tokens.join(rare, "t").groupBy("c", "n", "root").agg(F.array_sort(F.collect_list(F.struct("df", "t", "meets"))).alias("order"))
-    heads = placed.select("c", "n", "root", F.posexplode("order").alias("pos", "x")).where(F.col("x.meets") & ((F.col("n") - F.col("pos")) * 100 >= F.col("n") * percent))
-    heads = cut(heads.select("c", "n", "root", "pos", F.col("x.t").alias("t")))
+    rare = tokens.groupBy("t").agg(F.count("*").alias("df"), (F.min("r8") != F.max("r8")).alias("meets"))
+    placed = tokens.select("c8", "t").join(rare, "t").groupBy("c8").agg(F.array_sort(F.collect_list(F.struct("df", "t", "meets"))).alias("order"))
+    heads = placed.select("c8", F.size("order").alias("n"), F.posexplode("order").alias("pos", "x")).where(F.col("x.meets") & ((F.col("n") - F.col("pos")) * 100 >= F.col("n") * percent))
+    heads = cut(heads.select("c8", "pos", F.col("x.t").alias("t")).join(named, "c8").select("c", "n", "root", "pos", "t"))
     one = heads.select("t", F.col("c").alias("a"), F.col("n").alias("na"), F.col("root").alias("ra"), F.col("pos").alias("pa"))
     two = heads.select("t", F.col("c").alias("b"), F.col("n").alias("nb"), F.col("root").alias("rb"), F.col("pos").alias("pb"))
     enough = F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb")) * (100 + percent) >= (F.col("na") + F.col("nb")) * percent
@@ -174,28 +181,25 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     made = keyed.mapInArrow(_signatures(shingle, permutations, bands, width), f"id {kind}, k long, n long, digest binary, bands array<long>")
     light = cut(made)
     classes = light.where("n > 0").groupBy("digest").agg(F.min(F.struct("k", "n", "bands")).alias("one")).select(F.col("digest").alias("c"), "one.k", "one.n", "one.bands")
-    spread = classes.select("c", "k", "n", F.posexplode("bands").alias("band", "key"))
-    full = spread.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1").select("band", "key")
-    buckets = cut(spread.join(full, ["band", "key"]).select("band", "key", "c", "k", "n"))
+    spread = classes.select("c", F.col("k").alias("row"), "n", F.posexplode("bands").alias("band", "key")).withColumn("k", F.xxhash64("key", "band"))
+    full = cut(spread.groupBy("k").agg(F.count("*").alias("m")).where("m > 1").select("k"))
+    # Only classes that share a band are shuffled with their names.
+    shared = thin(spread.select("k", "c", "row", "n", "band"), full).join(full, "k", "left_semi")
+    buckets = cut(shared.select(F.col("k").alias("key"), "band", "c", F.col("row").alias("k"), "n"))
     names = buckets.select("c", "k").distinct()
     wanted = thin(keyed.where("text is not null"), names).mapInArrow(_full_sets(shingle), "c binary, n long, shingles array<long>")
     sets = cut(wanted.join(names.select("c"), "c", "left_semi").dropDuplicates(["c"]))
 
-    roots, behind = None, None
-    for turn in range(HUB_TURNS):
-        if roots is None:
-            placed = buckets.withColumn("root", F.col("c"))
-        else:
-            placed = _mixed(buckets, roots)
-        hubs = placed.groupBy("band", "key").agg(F.min_by(F.struct("c", "n", "root"), F.xxhash64("c", "band", F.lit(turn))).alias("hub"))
+    # First a few bands, which join most of a large group; then what still meets in any band.
+    roots = None
+    for least_band in (bands - bands // HUB_SHARE, 0):
+        placed = _mixed(buckets, roots) if roots is not None else buckets.withColumn("root", F.col("c"))
+        placed = placed.where(F.col("band") >= least_band)
+        hubs = placed.groupBy("band", "key").agg(F.min_by(F.struct("c", "n", "root"), F.xxhash64("c", "band", F.lit(least_band))).alias("hub"))
         near = F.least("n", "hub.n") * 100 >= F.greatest("n", "hub.n") * percent
         pairs = placed.join(hubs, ["band", "key"]).where((F.col("hub.root") != F.col("root")) & near).select(F.least("c", "hub.c").alias("a"), F.greatest("c", "hub.c").alias("b")).distinct()
         edges = confirm(pairs, sets, percent)
-        edges = edges if roots is None else edges.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b")))
-        roots, after = connect(edges)
-        if behind is not None:
-            drop_cut(behind)
-        behind = after
+        roots, _ = connect(edges if roots is None else edges.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b"))))
     still = _mixed(buckets, roots).select("c", "root").distinct()
     more = confirm(candidates(sets.join(still, "c"), percent), sets, percent)
     roots, _ = connect(more.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b"))))
@@ -208,16 +212,20 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
 
 def keep_one(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of `docs` less near-duplicates: of each component its smallest id stays, one row of it. Rows without a word all stay."""
-    found = components(docs, shingle, percent, id_col=id_col, text_col=text_col)
-    stays = found.where("kept or n_shingles = 0 or component_id is null").groupBy(F.col("k").alias("stay_k")).agg(F.max("n_shingles").alias("stay_n"))
+    found = cut(components(docs, shingle, percent, id_col=id_col, text_col=text_col))
+    linked = found.where("n_shingles > 0 and component_id is not null")
+    chosen = linked.where("kept").groupBy("component_id").agg(F.min("k").alias("k"))
+    # What becomes of rows by key: all others stay. A chosen row that is repeated stays once.
+    fate = linked.groupBy("k").agg(F.count("*").alias("m")).join(chosen.select("k", F.lit(True).alias("chosen")), "k", "left")
+    fate = cut(fate.where("chosen is null or m > 1").select("k", F.coalesce("chosen", F.lit(False)).alias("once")))
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
-    rows = docs.select(row, F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k")).join(stays, F.col("k") == F.col("stay_k"))
-    # An id may stand in several rows of its component: one of them stays.
-    several = rows.where("stay_n > 0").groupBy(F.col(f"row.`{id_col}`").alias("id")).agg(F.count("*").alias("m"), F.min("k").alias("least")).where("m > 1 and id is not null")
-    rows = rows.join(several, F.col(f"row.`{id_col}`") == F.col("id"), "left").where("m is null or stay_n = 0 or k = least")
-    single = rows.where("m is null or stay_n = 0").select("row")
-    again = rows.where("m is not null and stay_n > 0").groupBy("id").agg(F.first("row").alias("row")).select("row")
-    return single.unionByName(again).select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
+    rows = settled(docs.select(row, F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k")))
+    # Only rows that may go are shuffled.
+    touched = may_hold(fate.select("k"))
+    met = rows.where(touched).join(fate, "k", "left")
+    once = met.where("once").groupBy("k").agg(F.any_value("row").alias("row"))
+    kept = rows.where(~touched).select("row").unionByName(met.where("once is null").select("row")).unionByName(once.select("row"))
+    return kept.select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def op8_minmax(spark: SparkSession, sf_dir: str) -> DataFrame:

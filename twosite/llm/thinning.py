@@ -21,6 +21,11 @@ def may_hold(keys: DataFrame):
     return F.coalesce(might_hold(words, F.col("k"), blocks), F.lit(True))
 
 
+def settled(rows: DataFrame) -> DataFrame:
+    """`rows` with column `k` as the output of a generator: Catalyst cannot push the test of each bit below it and compute a long key for each."""
+    return rows.select(*[F.explode(F.array("k")).alias("k") if c == "k" else c for c in rows.columns])
+
+
 def thin(rows: DataFrame, keys: DataFrame) -> DataFrame:
     """Rows whose column `k` may be among the column `k` of `keys`."""
-    return rows.where(may_hold(keys))
+    return settled(rows).where(may_hold(keys))
