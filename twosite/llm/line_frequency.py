@@ -37,9 +37,16 @@ def words_of(text: Column) -> Column:
     return F.when(bare != "", F.split(bare, r"[ \t-\r]+")).otherwise(F.array().cast("array<string>"))
 
 
+def without(text: Column, chars: str) -> Column:
+    """`text` less some characters: one search for each, which ends at once for those that a text does not have."""
+    for c in chars:
+        text = F.replace(text, F.lit(c), F.lit(""))
+    return text
+
+
 def chars_of(text: Column) -> Column:
     """Code points in words."""
-    return F.length(F.translate(text, _BLANKS, "")).cast("long")
+    return F.length(without(text, _BLANKS)).cast("long")
 
 
 def repeated_words(words: Column, window: int = WINDOW) -> Column:
@@ -65,8 +72,10 @@ def repeated_words(words: Column, window: int = WINDOW) -> Column:
     return let(words, words_to_words)
 
 
-def normal_line(line: Column) -> Column:
-    return F.translate(F.regexp_replace(F.btrim(line, F.lit(_BLANKS)), r"[ \t-\r]+", " "), _UPPER + "123456789", _LOWER + "000000000")
+def normal_lines(text: Column) -> Column:
+    """Lines of a text in normal form. The text is folded as a whole, its lines are only cut and trimmed."""
+    folded = F.translate(F.regexp_replace(text, r"[ \t\x0b\f\r]+", " "), _UPPER + "123456789", _LOWER + "000000000")
+    return F.split(folded, "\n")
 
 
 def duplicate_lines(text: Column) -> Column:
@@ -79,24 +88,33 @@ def base_measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).alias("id"), F.col(host_col).cast("string").alias("host"), text.alias("text"), F.xxhash64(F.lit(1), text, F.lit(2), F.col(id_col), F.lit(3), F.col(host_col)).alias("k"))
     both = let(words_of(F.col("text")), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeated_words(w).alias("r")))
-    rows = rows.select("id", "host", "k", both.alias("w"), chars_of(F.col("text")).alias("word_chars"), (F.length("text") - F.length(F.translate("text", "#*$%&|<>", ""))).cast("long").alias("n_symbols"), duplicate_lines(F.col("text")).alias("n_dup_lines"))
+    rows = rows.select("id", "host", "k", both.alias("w"), chars_of(F.col("text")).alias("word_chars"), (F.length("text") - F.length(without(F.col("text"), "#*$%&|<>"))).cast("long").alias("n_symbols"), duplicate_lines(F.col("text")).alias("n_dup_lines"))
     return rows.select("id", "host", "k", F.col("w.n").alias("n_words"), "word_chars", "n_symbols", "n_dup_lines", F.col("w.r").alias("n_repeat_words"))
 
 
+def keyed_lines(text: Column, host: Column) -> Column:
+    """Of each line: key (hash of the normal line and the host) and code points in words; null keys for lines without a word."""
+
+    def one(line):
+        bare = F.btrim(line, F.lit(" "))
+        return F.when(bare != "", F.struct(F.xxhash64(bare, F.lit(1), host).alias("k"), F.length(without(bare, " ")).cast("long").alias("chars")))
+
+    return F.transform(normal_lines(text), one)
+
+
 def lines_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
-    """One row per line with a word: doc (row key), host, pos, line key (hash of host and line), chars."""
+    """One row per line with a word: doc (row key), pos, k (line key), chars."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    rows = docs.select(F.col(host_col).cast("string").alias("host"), F.xxhash64(F.lit(1), text, F.lit(2), F.col(id_col), F.lit(3), F.col(host_col)).alias("doc"), F.posexplode(F.split(text, "\n")).alias("pos", "line"))
-    rows = rows.select("host", "doc", "pos", chars_of(F.col("line")).alias("chars"), F.xxhash64(normal_line(F.col("line")), F.lit(1), F.col("host")).alias("k"))
-    return rows.where("chars > 0")
+    rows = docs.select(F.xxhash64(F.lit(1), text, F.lit(2), F.col(id_col), F.lit(3), F.col(host_col)).alias("doc"), F.posexplode(keyed_lines(text, F.col(host_col).cast("string"))).alias("pos", "x"))
+    return rows.where("x is not null").select("doc", "pos", "x.k", "x.chars")
 
 
 def frequent_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE) -> DataFrame:
     """Keys of the lines above the limits."""
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     host = F.col(host_col).cast("string")
-    held = docs.select(host.alias("host"), text.alias("t")).select("host", F.transform(F.filter(F.split("t", "\n"), lambda x: F.btrim(x, F.lit(_BLANKS)) != ""), lambda x: F.xxhash64(normal_line(x), F.lit(1), F.col("host"))).alias("keys"))
-    counts = held.select("host", F.explode(F.array_distinct("keys")).alias("k")).groupBy("k").agg(F.count("*").alias("n"), F.min("host").alias("host")).where(F.col("n") > line_docs)
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    held = docs.select(host.alias("host"), F.explode(F.array_distinct(F.transform(keyed_lines(text, host), lambda x: x["k"]))).alias("k")).where("k is not null")
+    counts = held.groupBy("k").agg(F.count("*").alias("n"), F.min("host").alias("host")).where(F.col("n") > line_docs)
     hosts = docs.groupBy(host.alias("of")).agg((F.count("*") * line_share).alias("least"))
     return counts.join(hosts, F.col("host").eqNullSafe(F.col("of"))).where("n > least").select("k")
 
