@@ -127,6 +127,15 @@ def bits_in_common(a: DataFrame, b: DataFrame) -> DataFrame:
     return both.agg(total(F.col("x")).alias("a"), total(F.col("y")).alias("b"), total(F.col("x").bitwiseAND(F.col("y"))).alias("both"))
 
 
+def dense_filter(df: DataFrame, key: Column, spec: BloomSpec) -> DataFrame:
+    """One row: `filter`, all words in order. Empty words join the rows before the aggregation, so build, merge and finish take one shuffle and no join."""
+    rows = df.where(key.isNotNull()).select(F.explode(F.array(*positions(key, spec))).alias("pos"))
+    rows = rows.select(F.floor(F.col("pos") / 64).cast("long").alias("word"), _bit(F.pmod(F.col("pos"), F.lit(64))).alias("bits"))
+    zeros = df.sparkSession.range(0, -(-spec.bits // 64), 1, 1).select(F.col("id").alias("word"), F.lit(0).cast("long").alias("bits"))
+    words = rows.unionByName(zeros).groupBy("word").agg(F.bit_or("bits").alias("bits"))
+    return words.agg(F.transform(F.array_sort(F.collect_list(F.struct("word", "bits"))), lambda x: x["bits"]).alias("filter"))
+
+
 def finalize(words: DataFrame, spec: BloomSpec) -> DataFrame:
     """One row: `filter`, all words in order."""
     every = words.sparkSession.range(-(-spec.bits // 64)).join(words, F.col("id") == F.col("word"), "left").select("id", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))
@@ -147,7 +156,7 @@ class Bloom:
     def value(self) -> DataFrame:
         """One row with the whole filter, for the engines that have one."""
         if self.engine == "words":
-            return finalize(words_table(self.source, self.key, self.spec), self.spec)
+            return dense_filter(self.source, self.key, self.spec)
         if self.engine == "bitmap":
             rows = self.source.where(self.key.isNotNull()).select(F.explode(F.array(*positions(self.key, self.spec))).alias("pos"))
             parts = rows.groupBy(F.expr("bitmap_bucket_number(pos)").alias("bucket")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(pos))").alias("part"))
