@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twosite.llm.common import cut, drop_cut, table
+from twosite.llm.thinning import may_hold, settled, thin
 
 LENGTH = 400
 #: Bytes of a k-gram: a power of two.
@@ -271,8 +272,11 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     mixed = places.where("mixed")
     distinct = mixed.groupBy("anchor", "digest").agg(F.sum("times").alias("n"), F.min_by(F.struct("id", "k", "pos", "lead", "size"), F.struct("k", "pos")).alias("one"))
     wanted = distinct.select("one.id", "one.k", F.struct("anchor", "digest", "one.pos", "one.lead", "one.size").alias("x")).groupBy("id", "k").agg(F.collect_list("x").alias("want"))
-    # Rows with one key have one text.
-    held = keyed.select("id", "k", "text").join(wanted, keyed["k"].eqNullSafe(wanted["k"]) & keyed["id"].eqNullSafe(wanted["id"])).select("want", "text")
+    wanted = cut(wanted)
+    # Rows with one key have one text. Only documents with a wanted segment are shuffled.
+    named = wanted.withColumnsRenamed({"id": "want_id", "k": "want_k"})
+    same = F.col("k").eqNullSafe(F.col("want_k")) & F.col("id").eqNullSafe(F.col("want_id"))
+    held = thin(keyed.select("id", "k", "text"), wanted).join(named, same).select("want", "text")
     texts = cut(held.mapInArrow(_slice_segments, "anchor long, digest long, lead int, text binary").dropDuplicates(["anchor", "digest"]))
 
     sizes = texts.groupBy("anchor").agg(F.count("*").alias("m"))
@@ -292,10 +296,13 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
 
 
 def _with_spans(docs: DataFrame, length: int, id_col: str, text_col: str, group_limit: int) -> DataFrame:
-    keyed = _keyed(docs, id_col, text_col)
+    """Rows of `_keyed` with their spans. Only documents that may have some are shuffled."""
     spans, _ = repeat_spans(docs, length, id_col, text_col, group_limit)
-    spans = spans.withColumnsRenamed({"id": "span_id", "k": "span_k"})
-    return keyed.join(spans, keyed["k"].eqNullSafe(spans["span_k"]) & keyed["id"].eqNullSafe(spans["span_id"]), "left")
+    spans = cut(spans.withColumnsRenamed({"id": "span_id", "k": "span_k"}))
+    rows = settled(_keyed(docs, id_col, text_col))
+    touched = may_hold(spans.select(F.col("span_k").alias("k")))
+    met = rows.where(touched).join(spans, F.col("k").eqNullSafe(F.col("span_k")) & F.col("id").eqNullSafe(F.col("span_id")), "left").select("id", "text", "row", "spans")
+    return rows.where(~touched).select("id", "text", "row", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans")).unionByName(met)
 
 
 def _kept(data: bytes, spans: list[tuple[int, int]]) -> bytes:
