@@ -29,8 +29,8 @@ from twosite.llm.common import table, texts_of
 
 WINDOW = 4096
 CLOSING_ID = 2
-#: Fixed value: the pattern by which the vocabulary splits lower-case text.
-PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+"
+#: Fixed value: the pattern by which the vocabulary splits lower-case text, with letters, the most frequent kind, first.
+PIECES = r"\p{L}+|'s|'t|'re|'ve|'m|'ll|'d|\p{N}|[^\s\p{L}\p{N}]+"
 #: Pieces whose ids a worker keeps; the cache starts anew beyond it, which changes no result.
 PIECES_KEPT = 1_200_000
 #: Texts whose new pieces are learnt together.
