@@ -82,3 +82,11 @@ def test_columns_and_empty_table(spark):
 def test_patience_blocks():
     assert A.patience([1, 2, 3, 9, 4], [7, 1, 2, 3, 4]) == [(0, 1, 3), (4, 4, 1)]
     assert A.patience([], [1]) == [] and A.rising([]) == []
+
+
+def test_short_lines_of_many_documents_link(spark):
+    block = ["a line of twenty letters", "short", "end"]
+    rows = [(i, "\n".join([f"only in document {i}, and in no other", *block])) for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    left = {r.doc_id: r.text for r in A.align_lines(docs, by="runs").select("row.doc_id", "text").collect()}
+    assert left[0] == rows[0][1] and all(left[i] == f"only in document {i}, and in no other" for i in range(1, 40))

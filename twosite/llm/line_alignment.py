@@ -1,9 +1,10 @@
 """Line dedup by pairwise alignment: overlapping documents are aligned with patience diff, and aligned blocks go from the later one.
 
-Documents with equal texts form a class and are aligned as one. A line links documents if it is rare, in few classes, or too long to recur by chance. Each class that holds such a line is paired with
-the line's first holder, so a line of m documents makes m pairs, not m squared, and its first holder keeps it. Pairs are aligned on line hashes:
-lines that occur once in both texts are matched, the longest rising run of them is kept, matches grow over equal neighbours, and the gaps between are
-aligned the same way. A block of aligned lines is deleted from the later document if it has `BLOCK_LINES` lines with words or `BLOCK_CHARS` characters.
+Documents with equal texts form a class and are aligned as one. Runs of lines link documents, however many hold them: the shortest run from each line on that is large enough
+for a block (`by="runs"`, as the query and the pipeline do). The default of `align_lines` links by single lines, which is less: lines in over `RARE_CLASSES` classes and under
+`LONG_CHARS`, or under `RARE_CHARS`, link nothing. Each class that holds such a run is paired with the run's first holder, so a run of m documents makes m pairs, not m squared, and its first holder keeps it.
+Pairs are aligned on line hashes: lines that occur once in both texts are matched, the longest rising run of them is kept, matches grow over equal neighbours, and the gaps
+between are aligned the same way. A block of aligned lines is deleted from the later document if it has `BLOCK_LINES` lines with words or `BLOCK_CHARS` characters.
 
 Documents are ordered by id, rows with a null id last, then by text. Copies of a class are later than its first document and lose all their lines, if these make a block.
 
@@ -15,6 +16,7 @@ from __future__ import annotations
 
 from bisect import bisect_left
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -22,12 +24,15 @@ from pyspark.sql import functions as F
 from twosite.llm.common import cut, table
 from twosite.llm.thinning import may_hold, settled, thin
 
-#: Classes that a rare line is in at most, and its characters at least.
+#: For links by single lines: classes that a rare line is in at most, and its characters at least.
 RARE_CLASSES, RARE_CHARS = 16, 12
-#: Characters from which a line links documents whatever the number of classes.
+#: Characters from which a single line links documents whatever the number of classes.
 LONG_CHARS = 60
 BLOCK_LINES, BLOCK_CHARS = 3, 200
 
+#: Odd, so that it has an inverse modulo 2^64.
+_BASE = 0x9E3779B97F4A7C15
+
 _BLANKS = " \t\n\x0b\f\r"
 
 
@@ -99,6 +104,43 @@ def removable(a: list[int], chars: list[int], b: list[int], block_lines: int = B
     return out
 
 
+def run_bounds(sizes: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First line and last line of each shortest run that can form a block, over the lines of all texts in a row, `text` being the text of each line."""
+    at = np.flatnonzero(sizes > 0)
+    n = len(at)
+    ends = np.cumsum(sizes[at], dtype=np.int64)
+    i = np.arange(n)
+    last = np.minimum(i + BLOCK_LINES - 1, np.searchsorted(ends, ends - sizes[at] + BLOCK_CHARS))
+    ok = last < n
+    ok[ok] = text[at[last[ok]]] == text[at[i[ok]]]
+    return at[i[ok]], at[last[ok]]
+
+
+def run_keys(hs: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """Hashes of runs of lines, blank ones within included: differences of prefix sums of a polynomial modulo 2^64, moved to the same power."""
+    n = len(hs)
+    powers, inverses = (np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n, x, np.uint64)]), dtype=np.uint64) for x in (_BASE, pow(_BASE, -1, 1 << 64)))
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(hs.view(np.uint64) * powers[:n], dtype=np.uint64)])
+    return ((sums[last + 1] - sums[first]) * inverses[first]).view(np.int64)
+
+
+def _runs(batches):
+    for batch in batches:
+        hs, sizes = batch.column(1), batch.column(2)
+        counts = np.diff(hs.offsets.to_numpy())
+        text = np.repeat(np.arange(batch.num_rows), counts)
+        first, last = run_bounds(sizes.flatten().to_numpy(zero_copy_only=False), text)
+        keys = run_keys(np.ascontiguousarray(hs.flatten().to_numpy(zero_copy_only=False)), first, last)
+        of = text[first]
+        by = np.lexsort((keys, of))
+        of, keys = of[by], keys[by]
+        new = np.ones(len(by), bool)
+        new[1:] = (of[1:] != of[:-1]) | (keys[1:] != keys[:-1])
+        of, keys = of[new], keys[new]
+        offsets = np.concatenate([[0], np.cumsum(np.bincount(of, minlength=batch.num_rows))])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(keys, pa.int64()))], names=["order", "ks"])
+
+
 def _align(batches):
     for batch in batches:
         classes, starts, stops = [], [], []
@@ -122,15 +164,26 @@ def _classes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return rows.groupBy("c").agg(F.min("order").alias("first"), F.count_distinct("order.late", F.coalesce("order.id", F.lit(0))).alias("m"), F.any_value("hs").alias("hs"), F.any_value("sizes").alias("sizes"))
 
 
-def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _links(classes: DataFrame, by: str) -> tuple[DataFrame, DataFrame]:
+    """What links classes as (c, k), and (k, owner) for each k that links, with its first holder."""
+    order = F.struct("first", "c")
+    if by == "runs":
+        ordered = classes.select(order.alias("order"), "hs", "sizes")
+        held = ordered.mapInArrow(_runs, f"order {ordered.schema['order'].dataType.simpleString()}, ks array<bigint>").select("order", F.explode("ks").alias("k"), F.lit(None).cast("int").alias("size"))
+        links = F.lit(True)
+    else:
+        held = classes.select(order.alias("order"), F.explode(F.array_distinct(F.arrays_zip("hs", "sizes"))).alias("x")).where(F.col("x.sizes") >= RARE_CHARS).select("order", F.col("x.hs").alias("k"), F.col("x.sizes").alias("size"))
+        links = (F.col("n") <= RARE_CLASSES) | (F.col("size") >= LONG_CHARS)
+    shared = held.groupBy("k").agg(F.count("*").alias("n"), F.min("order").alias("owner"), F.max("size").alias("size"))
+    return held.select(F.col("order.c").alias("c"), "k"), shared.where((F.col("n") > 1) & links).select("k", F.col("owner.c").alias("owner"))
+
+
+def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by: str = "lines") -> DataFrame:
     """c, first, whole, spans: for each text that loses lines, the spans its first document loses, and whether its copies lose all."""
     classes = cut(_classes(docs, id_col, text_col))
-    order = F.struct("first", "c")
-    lines = classes.select("c", order.alias("order"), F.explode(F.array_distinct(F.arrays_zip("hs", "sizes"))).alias("x")).where(F.col("x.sizes") >= RARE_CHARS)
-    lines = lines.select("c", "order", F.col("x.hs").alias("k"), F.col("x.sizes").alias("size"))
-    shared = lines.groupBy("k").agg(F.count("*").alias("n"), F.min("order").alias("owner"), F.max("size").alias("size"))
-    shared = cut(shared.where((F.col("n") > 1) & ((F.col("n") <= RARE_CLASSES) | (F.col("size") >= LONG_CHARS))).select("k", F.col("owner.c").alias("owner")))
-    pairs = cut(thin(lines.select("c", "k"), shared.select("k")).join(shared, "k").where(F.col("owner") != F.col("c")).select("c", "owner").distinct())
+    held, shared = _links(classes, by)
+    shared = cut(shared)
+    pairs = cut(thin(held, shared.select("k")).join(shared, "k").where(F.col("owner") != F.col("c")).select("c", "owner").distinct())
     later = pairs.join(classes.select("c", "hs", "sizes"), "c")
     both = later.join(classes.select(F.col("c").alias("owner"), F.col("hs").alias("other")), "owner").select("c", "hs", "sizes", "other")
     spans = both.mapInArrow(_align, "c binary, start int, stop int").groupBy("c").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
@@ -140,9 +193,9 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return cut(out.where("whole or spans is not null").withColumn("k", F.xxhash64("c")))
 
 
-def align_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs` as (row, text, n_lines, n_removed): all columns in `row`, and the text that is left."""
-    acts = removals(docs, id_col, text_col)
+def align_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by: str = "lines") -> DataFrame:
+    """The rows of `docs` as (row, text, n_lines, n_removed): all columns in `row`, and the text that is left. `by`: what links documents, "runs" or single "lines"."""
+    acts = removals(docs, id_col, text_col, by)
     text = F.col("text")
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
     rows = docs.select(row, F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text"))
@@ -161,7 +214,7 @@ def align_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 def drop_aligned(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length_col: str = "n_chars") -> DataFrame:
     """The rows of `docs` with the text that is left and its length; rows that lost every line with a word go."""
-    out = align_lines(docs, id_col, text_col).where("n_removed = 0 or " + f"translate(text, '{_BLANKS}', '') <> ''")
+    out = align_lines(docs, id_col, text_col, "runs").where("n_removed = 0 or " + f"translate(text, '{_BLANKS}', '') <> ''")
     new = {text_col: F.col("text"), length_col: F.length("text")}
     return out.select(*[(new[f.name].cast(f.dataType) if f.name in new else F.col("row").getField(f.name)).alias(f.name) for f in docs.schema.fields])
 
@@ -169,4 +222,4 @@ def drop_aligned(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def op10_line_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What aligned line dedup leaves of every document: doc_id, n_lines, n_removed, text."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return align_lines(docs).select("row.doc_id", "n_lines", "n_removed", "text")
+    return align_lines(docs, by="runs").select("row.doc_id", "n_lines", "n_removed", "text")
