@@ -1,6 +1,8 @@
 import random
 import re
 
+import numpy as np
+
 from twosite.llm import line_alignment as A
 
 
@@ -90,3 +92,61 @@ def test_short_lines_of_many_documents_link(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
     left = {r.doc_id: r.text for r in A.align_lines(docs, by="runs").select("row.doc_id", "text").collect()}
     assert left[0] == rows[0][1] and all(left[i] == f"only in document {i}, and in no other" for i in range(1, 40))
+
+
+def all_pairs(rows):
+    """Lines with words that stay when every document is aligned with every earlier one: (id, lines)."""
+    keys = {t: [x.strip(" \t\n\x0b\f\r") for x in t.split("\n")] for _, t in rows}
+    size = lambda x: len(re.sub(r"[ \t-\r]", "", x))
+    out = []
+    for n, (i, t) in enumerate(rows):
+        gone = set()
+        for _, other in rows[:n]:
+            for a, b in A.removable(keys[t], [size(x) for x in keys[t]], keys[other]):
+                gone.update(range(a, b))
+        out.append((i, [x for k, x in enumerate(keys[t]) if x and k not in gone]))
+    return out
+
+
+def kept(spark, rows):
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    return sorted((r.doc_id, [x.strip() for x in r.text.split("\n") if x.strip()]) for r in A.align_lines(docs, by="runs").select("row.doc_id", "text").collect())
+
+
+def test_runs_equal_alignment_of_every_pair(spark):
+    rng = random.Random(5)
+    line = lambda n: " ".join("".join(rng.choice("abcdefg") for _ in range(5)) for _ in range(n))
+    pool = [line(rng.choice((1, 1, 2, 8, 20, 45))) for _ in range(12)]
+    parts = [[rng.choice([*pool, ""]) for _ in range(rng.randrange(2, 7))] for _ in range(14)]
+    rows = [(i, "\n".join(sum((rng.choice(parts) if rng.random() < 0.7 else [rng.choice(pool), line(3)] for _ in range(rng.randrange(1, 6))), []))) for i in range(120)]
+    rows = sorted({t: (i, t) for i, t in reversed(rows) if t}.values())
+    assert kept(spark, rows) == all_pairs(rows)
+
+
+def test_lines_first_held_singly(spark):
+    lines = [f"line {i} that other texts hold" for i in range(3)]
+    rows = [(i, f"head of {i}\n{x}\ntail of {i}") for i, x in enumerate(lines)] + [(8, "\n".join(["eight", *lines])), (9, "\n".join(["nine", *lines, "end"]))]
+    assert kept(spark, rows)[3:] == [(8, ["eight", *lines]), (9, ["nine", "end"])]
+
+
+def test_moved_and_recurring_runs_go():
+    a, b = [1, 2, 3, 9, 4, 5, 6, 7], [4, 5, 6, 7, 8, 1, 2, 3]
+    gone = lambda a, b: {k for i, j in A.removable(a, [5] * len(a), b) for k in range(i, j)}
+    assert gone(a, b) == {0, 1, 2, 4, 5, 6, 7}
+    assert gone([7, 1, 2, 3, 8], [5, 1, 2, 3, 6, 1, 2, 3, 4]) == {1, 2, 3}
+    assert gone([1, 2, 9, 3], [1, 2, 8, 3]) == set()
+
+
+def test_run_bounds_equal_plain_runs():
+    rng = random.Random(6)
+    texts = [[rng.choice((0, 3, 40, 90, 150, 199, 200, 500)) for _ in range(rng.randrange(0, 9))] for _ in range(200)]
+    low, high = A.run_bounds(np.array(sum(texts, []), np.int32), np.repeat(np.arange(200), [len(t) for t in texts]))
+    want, at = set(), 0
+    for t in texts:
+        want |= {(at + i, at + j - 1) for i, j in A.runs_of(t)}
+        at += len(t)
+    assert set(zip(low.tolist(), high.tolist())) == want
+    hs = np.array([rng.getrandbits(63) for _ in range(4)] * 2, np.int64)
+    first, last = np.array([0, 4, 1, 5, 0]), np.array([2, 6, 3, 7, 3])
+    k = A.run_keys(hs, first, last)
+    assert k[0] == k[1] and k[2] == k[3] and len(set(k.tolist())) == 3

@@ -1,10 +1,12 @@
 """Line dedup by pairwise alignment: overlapping documents are aligned with patience diff, and aligned blocks go from the later one.
 
-Documents with equal texts form a class and are aligned as one. Runs of lines link documents, however many hold them: the shortest run from each line on that is large enough
+Documents with equal texts form a class and are aligned as one. Runs of lines link documents, however many hold them: the shortest run from each line on, and back from each line, that is large enough
 for a block (`by="runs"`, as the query and the pipeline do). The default of `align_lines` links by single lines, which is less: lines in over `RARE_CLASSES` classes and under
 `LONG_CHARS`, or under `RARE_CHARS`, link nothing. Each class that holds such a run is paired with the run's first holder, so a run of m documents makes m pairs, not m squared, and its first holder keeps it.
 Pairs are aligned on line hashes: lines that occur once in both texts are matched, the longest rising run of them is kept, matches grow over equal neighbours, and the gaps
 between are aligned the same way. A block of aligned lines is deleted from the later document if it has `BLOCK_LINES` lines with words or `BLOCK_CHARS` characters.
+Runs of that size which both texts hold and patience leaves, as they moved or recur, go too. Each line with a word of a block that any earlier document holds is in a run
+within that block, so alignment with the first holders of runs takes the same lines with words as alignment with every earlier document.
 
 Documents are ordered by id, rows with a null id last, then by text. Copies of a class are later than its first document and lose all their lines, if these make a block.
 
@@ -94,26 +96,54 @@ def patience(a: list[int], b: list[int]) -> list[tuple[int, int, int]]:
     return [tuple(x) for x in blocks]
 
 
+def runs_of(chars: list[int], block_lines: int = BLOCK_LINES, block_chars: int = BLOCK_CHARS) -> set[tuple[int, int]]:
+    """Line spans of the shortest runs, on from each line with a word and back from each, that can form a block."""
+    at = [i for i, c in enumerate(chars) if c]
+    out = set()
+    for n in range(len(at)):
+        for step in (1, -1):
+            m, total = n, chars[at[n]]
+            while abs(m - n) + 1 < block_lines and total < block_chars and 0 <= m + step < len(at):
+                m += step
+                total += chars[at[m]]
+            if abs(m - n) + 1 >= block_lines or total >= block_chars:
+                out.add((at[min(n, m)], at[max(n, m)] + 1))
+    return out
+
+
 def removable(a: list[int], chars: list[int], b: list[int], block_lines: int = BLOCK_LINES, block_chars: int = BLOCK_CHARS) -> list[tuple[int, int]]:
-    """Line spans of `a` that go, given the characters of its lines."""
+    """Line spans of `a` that go, given the characters of its lines: aligned blocks, then runs in both that are not aligned."""
     out = []
     for i, _, n in patience(a, b):
         sizes = [c for c in chars[i : i + n] if c]
         if len(sizes) >= block_lines or sum(sizes) >= block_chars:
             out.append((i, i + n))
-    return out
+    gone = bytearray(len(a))
+    for i, j in out:
+        gone[i:j] = b"\1" * (j - i)
+    known = set(b)
+    if not any(c and not g and x in known for x, c, g in zip(a, chars, gone, strict=True)):
+        return out
+    size = dict(zip(a, chars, strict=True))
+    # Lines that only b has end a run, as one of full size does.
+    there = {tuple(b[i:j]) for i, j in runs_of([size.get(x, block_chars) for x in b], block_lines, block_chars)}
+    return out + [(i, j) for i, j in sorted(runs_of(chars, block_lines, block_chars)) if not all(gone[i:j]) and tuple(a[i:j]) in there]
 
 
 def run_bounds(sizes: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """First line and last line of each shortest run that can form a block, over the lines of all texts in a row, `text` being the text of each line."""
+    """`runs_of` over the lines of all texts in a row, `text` being the text of each line: first line and last line of each run, some of them twice."""
     at = np.flatnonzero(sizes > 0)
     n = len(at)
     ends = np.cumsum(sizes[at], dtype=np.int64)
+    starts = ends - sizes[at]
     i = np.arange(n)
-    last = np.minimum(i + BLOCK_LINES - 1, np.searchsorted(ends, ends - sizes[at] + BLOCK_CHARS))
-    ok = last < n
-    ok[ok] = text[at[last[ok]]] == text[at[i[ok]]]
-    return at[i[ok]], at[last[ok]]
+    last = np.minimum(i + BLOCK_LINES - 1, np.searchsorted(ends, starts + BLOCK_CHARS))
+    first = np.maximum(i - BLOCK_LINES + 1, np.searchsorted(starts, ends - BLOCK_CHARS, side="right") - 1)
+    low, high = np.concatenate([i, first]), np.concatenate([last, i])
+    ok = (low >= 0) & (high < n)
+    low, high = at[low[ok]], at[high[ok]]
+    ok = text[low] == text[high]
+    return low[ok], high[ok]
 
 
 def run_keys(hs: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
