@@ -134,6 +134,16 @@ def test_page_text(spark):
     assert H.extract(pages.limit(0)).count() == 0
 
 
+def test_short_paragraphs_beside_a_long_one_stay():
+    long, short = "A very long paragraph. " * 300, ["Short paragraph with some forty characters.", "Another one of much the same length, again."]
+    paragraphs = "".join(f"<p>{x}</p>" for x in short)
+    advert = "<p><a href=x>Buy it now</a></p>"
+    far = 3 * advert
+    for between in (advert, far):
+        assert H.main_text(f"<body><div><p>{long}</p>{between}{paragraphs}</div></body>").split("\n") == [long.strip(), *short]
+    assert H.main_text(f"<body><p>{long}</p>{far}<p>Top</p></body>") == long.strip()
+
+
 def test_url_verdicts(spark):
     cases = {
         "http://a.example.org/en/1": ("a.example.org", "/en/1", "example.org/en/1", "block"),

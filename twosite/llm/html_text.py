@@ -2,8 +2,9 @@
 
 A page becomes lines: one for each block of markup, without tags, scripts, styles and forms. A line weighs its characters, or nothing
 where its element marks it as page furniture (menus, headers, footers, sidebars, adverts, notices, comments) or where links make up most of it.
-The weights summed over a sliding window of lines give the distribution along the page. A run of windows with weight between a surge and a dive is
-kept if its peak reaches a share of the highest peak; its lines are the text. If the page names its article, lines outside of it weigh nothing and every run inside it stays.
+The weights summed over a sliding window of lines give the distribution along the page. It surges where the sum leaves zero and dives where it is back at zero, so furniture of
+fewer than `WINDOW` lines does not end a run. A run is kept if its peak reaches `SURGE` characters or a share of the highest peak, whichever is less; its lines with weight are
+the text. If the page names its article, lines outside of it weigh nothing and every run inside it stays: there the elements and names decide, not the sums.
 
 Defined results: null, empty or furniture-only html gives the empty text; unclosed, cut and stray tags are read as browsers read
 them, near enough; character references are decoded, also without their semicolon; nested furniture hides what it holds; a page of any length is read once, from left to right.
@@ -22,8 +23,8 @@ from twosite.llm.common import table, texts_of
 
 #: Lines in a sliding window.
 WINDOW = 3
-#: Share of the highest peak that a run's peak must reach where the page names no article.
-PEAK_SHARE = 0.2
+#: Characters, and share of the highest peak, of which a run's peak must reach the lesser where the page names no article.
+SURGE, PEAK_SHARE = 80, 0.2
 #: Share of a line's characters inside links beyond which it counts as a menu, where the page names no article.
 LINK_SHARE = 0.6
 
@@ -145,17 +146,17 @@ def main_text(html: str) -> str:
         return ""
     runs: list[tuple[int, int, int]] = []  # first line, line after the last, peak of the window sums
     start, peak, total = None, 0, 0
-    for i, w in enumerate([*weights, 0]):
-        if w:
+    for i, w in enumerate([*weights, *[0] * WINDOW]):
+        total += w - (weights[i - WINDOW] if i >= WINDOW else 0)
+        if total:
             if start is None:
-                start, peak, total = i, 0, 0  # a surge
-            total += w - (weights[i - WINDOW] if i - WINDOW >= start else 0)
+                start, peak = i, 0  # a surge
             peak = max(peak, total)
         elif start is not None:
-            runs.append((start, i, peak))  # a dive
+            runs.append((start, min(i, len(lines)), peak))  # a dive
             start = None
-    least = 0 if named else PEAK_SHARE * max(p for _, _, p in runs)
-    return "\n".join(lines[i][0] for a, b, p in runs if p >= least for i in range(a, b))
+    least = 0 if named else min(SURGE, PEAK_SHARE * max(p for _, _, p in runs))
+    return "\n".join(lines[i][0] for a, b, p in runs if p >= least for i in range(a, b) if weights[i])
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
