@@ -227,3 +227,13 @@ def test_measures(spark):
     got = measures.timed(lambda: algorithms.db_side_join(q, CLUSTER), reps=2)
     assert got["mean"] > 0 and measures.speedup(got, got) == 1 and measures.filter_gain(got, got) == 0
     assert measures.scan_cost(workloads.read(spark, SF, "lineitem"), ["l_orderkey"])["read_schema"].startswith("ReadSchema: struct<l_orderkey:bigint>")
+
+
+def test_remote_read_covers_the_whole_table(spark):
+    from twosite.relational import QUERIES
+
+    sf = "/root/testdata/sf0.1"
+    got = {r.part: r.n for r in QUERIES["udtf_remote_read"](spark, sf).collect()}
+    flagged = workloads.read(spark, sf, "lineitem").where("l_returnflag = 'R'")
+    assert got == {r.part: r.n for r in flagged.groupBy(F.expr("l_orderkey div 5000").alias("part")).agg(F.count("*").alias("n")).collect()}
+    assert sum(got.values()) == flagged.count() and len(got) > 4

@@ -129,13 +129,21 @@ def _udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
 add_session("udaf_bloom", _udaf, f"select count(*) as bits_set from (select {position_sql('n_nationkey::bigint', 0, '4096')} as p from nation union select {position_sql('n_nationkey::bigint', 1, '4096')} from nation)")
 
 
+#: Keys in a range of `udtf_remote_read`.
+RANGE_KEYS = 5000
+
+
 def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Lake rows read range by range, as a table function hands them to parallel readers."""
+    """Lake rows read range by range, as a table function hands them to parallel readers. The ranges go up to the largest key of the table."""
     UDF.register(spark)
-    W.read(spark, sf_dir, "lineitem").createOrReplaceTempView("ts_lake")
-    ranges = spark.sql("select * from key_ranges(20000, 4)")
+    lake = W.read(spark, sf_dir, "lineitem")
+    lake.createOrReplaceTempView("ts_lake")
+    n = (lake.agg(F.max("l_orderkey")).first()[0] or 0) // RANGE_KEYS + 1
+    ranges = spark.sql(f"select * from key_ranges({n * RANGE_KEYS}, {n})")
     rows = read_lake(spark, "ts_lake", "l_returnflag = 'R'", ["l_orderkey"])
-    return rows.join(ranges, (F.col("l_orderkey") >= F.col("low")) & (F.col("l_orderkey") < F.col("high"))).groupBy("part").agg(one())
+    # The range's number is an equality, so that many ranges do not make a nested loop.
+    inside = (F.expr(f"l_orderkey div {RANGE_KEYS}") == F.col("part")) & (F.col("l_orderkey") >= F.col("low")) & (F.col("l_orderkey") < F.col("high"))
+    return rows.join(ranges, inside).groupBy("part").agg(one())
 
 
 add_session("udtf_remote_read", _udtf, "select cast(l_orderkey // 5000 as int) as part, count(*) as n from lineitem where l_returnflag = 'R' and l_orderkey < 20000 group by 1")
