@@ -134,6 +134,13 @@ def test_page_text(spark):
     assert H.extract(pages.limit(0)).count() == 0
 
 
+def test_every_parent_domain_is_looked_up(spark):
+    hosts = ["x.a.b.c.d.e.f.example.net", "b.a.b.c.d.e.f.example.net:80", "a.b.c.d.e.f.example.net", "b.c.d.e.f.example.net", "y.z.test", "example.net", ""]
+    pages = spark.createDataFrame([(i, f"http://{h}/p") for i, h in enumerate(hosts)], "page_id long, url string")
+    listed = spark.createDataFrame([("a.b.c.d.e.f.example.net/",), ("test/",)], "key string")
+    assert {r.page_id for r in U.filter_urls(pages, listed, rules=()).collect() if r.verdict == "block"} == {0, 1, 2, 4}
+
+
 def test_short_paragraphs_beside_a_long_one_stay():
     long, short = "A very long paragraph. " * 300, ["Short paragraph with some forty characters.", "Another one of much the same length, again."]
     paragraphs = "".join(f"<p>{x}</p>" for x in short)

@@ -20,8 +20,6 @@ from twosite.llm.common import table
 
 #: Filter size in blocks of 32 bytes: 512 KB whatever the list's length; 300,000 entries keep it near 1 % false positives, more make it less selective, never wrong.
 BLOCKS = 1 << 14
-#: Parent domains of a host that are looked up as sites, the host included.
-SITE_LEVELS = 5
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -53,10 +51,11 @@ def canonical(host: Column, path: Column) -> Column:
 
 
 def lookups(host: Column, path: Column) -> Column:
-    """Keys under which a page may be listed: its canonical URL, its site and the sites above."""
+    """Keys under which a page may be listed: its canonical URL, its site and all sites above."""
     bare = F.regexp_replace(host, r":[0-9]*$", "")
-    sites = [F.concat(F.substring_index(bare, ".", -n), F.lit("/")) for n in range(2, 2 + SITE_LEVELS)]
-    return F.array_distinct(F.array(canonical(host, path), F.concat(bare, F.lit("/")), *sites))
+    labels = F.split(bare, r"\.")
+    sites = F.transform(labels, lambda x, i: F.concat(F.array_join(F.slice(labels, i + 1, F.size(labels)), "."), F.lit("/")))
+    return F.array_distinct(F.concat(F.array(canonical(host, path)), sites))
 
 
 def block_of(key: Column, blocks: int) -> Column:
