@@ -237,3 +237,11 @@ def test_remote_read_covers_the_whole_table(spark):
     flagged = workloads.read(spark, sf, "lineitem").where("l_returnflag = 'R'")
     assert got == {r.part: r.n for r in flagged.groupBy(F.expr("l_orderkey div 5000").alias("part")).agg(F.count("*").alias("n")).collect()}
     assert sum(got.values()) == flagged.count() and len(got) > 4
+
+
+def test_figures_cover_their_grids():
+    from twosite.queries import FIGURES, QUERIES, feasible
+
+    for n in (8, 10, 11, 12, 13):
+        shown = [s for name in (f"fig{n}_traffic", f"fig{n}_traffic_rest") if name in QUERIES for s in feasible(FIGURES[name])]
+        assert sorted(s.name for s in shown) == sorted(s.name for s in feasible(getattr(workloads, f"FIG{n}")))
