@@ -80,3 +80,23 @@ def test_empty_table_and_text_output(spark):
     docs = spark.createDataFrame([(1, long + "a", 5), (2, "b" + long, 6), (3, None, 7)], "doc_id long, text string, pos int")
     out = {r.doc_id: r for r in S.remove_repeats(docs).collect()}
     assert out[1].text == "a" and out[2].text == "b" and out[3].text is None and out[3].pos == 7
+
+
+def test_repeat_across_blocks_of_a_very_long_text(spark):
+    rng = random.Random(5)
+    long = "".join(rng.choices("abcdefghijklmnop ", k=S.BLOCK + 90_000))
+    passage = long[S.BLOCK - 300 : S.BLOCK + 300]
+    docs = spark.createDataFrame([(1, long), (2, "X" * 50 + passage + "Y" * 50)], "doc_id long, text string")
+    out = {r.doc_id: r for r in S.digest_kept(docs, with_text=True).collect()}
+    assert [(out[i].n_removed, out[i].n_spans) for i in (1, 2)] == [(600, 1)] * 2
+    assert out[2].text == "X" * 50 + "Y" * 50 and out[1].text == long[: S.BLOCK - 300] + long[S.BLOCK + 300 :]
+
+
+def test_batches_are_cut_by_bytes():
+    import pyarrow as pa
+
+    from twosite.llm.common import slices
+
+    batch = pa.RecordBatch.from_pydict({"id": [1, 2, 3, 4, 5], "text": ["a" * 5, None, "b" * 40, "", "c" * 4]})
+    parts = list(slices(batch, "text", 10))
+    assert [p["id"].to_pylist() for p in parts] == [[1, 2], [3], [4, 5]] and not list(slices(batch.slice(0, 0), "text"))

@@ -3,10 +3,15 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Bytes of text that a Python worker takes at once.
+SLICE = 2 << 20
 #: Used only where the session names no shared folder, as in local tests.
 FALLBACK_DIR = "/tmp/checkpoints"
 
@@ -29,6 +34,25 @@ def cut(df: DataFrame) -> DataFrame:
     hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(hadoop)  # with the session's JVM, at the latest
     out = spark.read.schema(df.schema).parquet(path)
     out._cut_path = path
+    for written in _OPEN:
+        written.append(out)
+    return out
+
+
+#: Tables written inside of each `settle` that runs.
+_OPEN: list[list[DataFrame]] = []
+
+
+def settle(make: Callable[[], DataFrame]) -> DataFrame:
+    """`cut` of the frame that `make` returns; the tables that were cut on the way to it are deleted."""
+    _OPEN.append([])
+    try:
+        out = cut(make())
+    finally:
+        written = _OPEN.pop()
+    for df in written:
+        if df is not out:
+            drop_cut(df)
     return out
 
 
@@ -46,6 +70,18 @@ def let(value, body):
     return F.transform(F.array(value), body)[0]
 
 
+def slices(batch: pa.RecordBatch, text_col: str, most: int = SLICE):
+    """A batch cut at so many bytes of its texts, one row at least: what a worker makes of them at once stays small."""
+    at = held = 0
+    for i, n in enumerate(pc.fill_null(pc.binary_length(batch.column(text_col)), 0).to_pylist()):
+        if held and held + n > most:
+            yield batch.slice(at, i - at)
+            at, held = i, 0
+        held += n
+    if at < batch.num_rows:
+        yield batch.slice(at)
+
+
 def texts_of(column) -> list[str]:
     """Arrow binary or string column to Python strings; null is the empty text."""
     return ["" if x is None else x if isinstance(x, str) else x.decode("utf-8", "replace") for x in column.to_pylist()]

@@ -13,6 +13,7 @@ equal places, so the occurrences of one anchor, each with the bytes around it th
 4. The extents go back to all occurrences by digest, and documents merge their spans.
 
 An anchor with more than `GROUP_LIMIT` distinct segments takes another exact way: its windows are hashed and counted one by one, so that no task holds the group.
+Such anchors are told by a filter of fixed size; what it lets through besides takes that way too, which changes no result.
 
 Defined results: null text is empty; texts shorter than `length` hold no repeat; overlapping occurrences count, within a document too;
 repeated rows (same id and text) are copies of each other; a null id is an id like others; columns of any name pass through `remove_repeats`.
@@ -28,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, drop_cut, table
+from twosite.llm.common import cut, drop_cut, settle, slices, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 LENGTH = 400
@@ -36,8 +37,8 @@ LENGTH = 400
 GRAM = 64
 #: Bytes taken at once; the places inside a block fit the low bits of a hash.
 BLOCK, PLACE_BITS = 1 << 19, 20
-#: Distinct segments of an anchor that one task sorts.
-GROUP_LIMIT = 20_000
+#: Distinct segments of an anchor that one task sorts: under 1 MB of text.
+GROUP_LIMIT = 1_000
 
 _MULTIPLIER = 0x9E3779B97F4A7C15
 
@@ -144,8 +145,9 @@ def _bytes_of(value) -> bytes:
 
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """Rows as id, k, text, row. k tells texts and ids apart; rows with the same id and text share it."""
-    return docs.select(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k"), F.col(text_col).cast("binary").alias("text"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    """Rows as id, k, text, rest: all columns but the text. k tells texts and ids apart; rows with the same id and text share it."""
+    rest = [F.col(f"`{c}`") for c in docs.columns if c != text_col]
+    return docs.select(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k"), F.col(text_col).cast("binary").alias("text"), F.struct(*rest).alias("rest"))
 
 
 def _emit_segments(length: int):
@@ -258,8 +260,8 @@ def _hash_windows(length: int):
     return run
 
 
-def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> tuple[DataFrame, list[DataFrame]]:
-    """Spans of repeated bytes as (id, k, spans), one row per key of `_keyed`; and the written tables that it reads."""
+def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> DataFrame:
+    """Spans of repeated bytes as (id, k, spans), one row per key of `_keyed`."""
     kind = docs.schema[id_col].dataType.simpleString()
     keyed = _keyed(docs, id_col, text_col)
     marks = cut(keyed.select("id", "k", "text").mapInArrow(_emit_segments(length), f"anchor long, digest long, id {kind}, k long, pos int, lead int, size int, times int, extent int"))
@@ -280,10 +282,11 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     texts = cut(held.mapInArrow(_slice_segments, "anchor long, digest long, lead int, text binary").dropDuplicates(["anchor", "digest"]))
 
     sizes = texts.groupBy("anchor").agg(F.count("*").alias("m"))
-    big = sizes.where(F.col("m") > group_limit).select("anchor")
-    small = texts.join(big, "anchor", "left_anti").repartition("anchor").sortWithinPartitions("anchor")
+    many = may_hold(sizes.where(F.col("m") > group_limit).select(F.col("anchor").alias("k")))
+    dealt = settled(texts.withColumnRenamed("anchor", "k"))
+    small = dealt.where(~many).withColumnRenamed("k", "anchor").repartition("anchor").sortWithinPartitions("anchor")
     extents = small.mapInArrow(_scan_groups(length), "anchor long, digest long, start int, stop int")
-    windows = texts.join(big, "anchor", "left_semi").select("anchor", "digest", "lead", "text").mapInArrow(_hash_windows(length), "anchor long, digest long, lead int, shift int, hash long")
+    windows = dealt.where(many).withColumnRenamed("k", "anchor").mapInArrow(_hash_windows(length), "anchor long, digest long, lead int, shift int, hash long")
     again = windows.groupBy("anchor", "shift", "hash").agg(F.count("*").alias("c")).where("c > 1").select("anchor", "shift", "hash")
     counted = windows.join(again, ["anchor", "shift", "hash"]).select("anchor", "digest", (F.col("lead") + F.col("shift")).alias("start"), (F.col("lead") + F.col("shift") + length).alias("stop"))
     several = distinct.where("n > 1").select("anchor", "digest", F.lit(0).alias("start"), F.col("one.size").alias("stop"))
@@ -291,18 +294,16 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     drop_cut(texts)
 
     unlike = mixed.where("times = 1").join(extents, ["anchor", "digest"]).select("id", "k", (F.col("pos") + F.col("start")).alias("start"), (F.col("pos") + F.col("stop")).alias("stop"))
-    spans = alike.unionByName(unlike).groupBy("id", "k").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
-    return spans, [places, extents]
+    return alike.unionByName(unlike).groupBy("id", "k").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
 
 
-def _with_spans(docs: DataFrame, length: int, id_col: str, text_col: str, group_limit: int) -> DataFrame:
-    """Rows of `_keyed` with their spans. Only documents that may have some are shuffled."""
-    spans, _ = repeat_spans(docs, length, id_col, text_col, group_limit)
-    spans = cut(spans.withColumnsRenamed({"id": "span_id", "k": "span_k"}))
+def _with_spans(docs: DataFrame, length: int, id_col: str, text_col: str, group_limit: int) -> tuple[DataFrame, DataFrame]:
+    """Rows of `_keyed` without spans, and those that may have some, with them. Only these are shuffled."""
+    spans = settle(lambda: repeat_spans(docs, length, id_col, text_col, group_limit).withColumnsRenamed({"id": "span_id", "k": "span_k"}))
     rows = settled(_keyed(docs, id_col, text_col))
     touched = may_hold(spans.select(F.col("span_k").alias("k")))
-    met = rows.where(touched).join(spans, F.col("k").eqNullSafe(F.col("span_k")) & F.col("id").eqNullSafe(F.col("span_id")), "left").select("id", "text", "row", "spans")
-    return rows.where(~touched).select("id", "text", "row", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans")).unionByName(met)
+    met = rows.where(touched).join(spans, F.col("k").eqNullSafe(F.col("span_k")) & F.col("id").eqNullSafe(F.col("span_id")), "left")
+    return rows.where(~touched), met
 
 
 def _kept(data: bytes, spans: list[tuple[int, int]]) -> bytes:
@@ -318,46 +319,58 @@ def _spans_of(value) -> list[tuple[int, int]]:
     return merged((x["start"], x["stop"]) for x in value or ())
 
 
-def digest_kept(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> DataFrame:
-    """One row per document: id, n_bytes, n_removed, n_spans, kept_sha256."""
+def _whole_chars(data: bytes, spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Spans less the characters that they cover in part."""
+    out = []
+    for a, b in spans:
+        while a < b and data[a] & 0xC0 == 0x80:
+            a += 1
+        while b > a and b < len(data) and data[b] & 0xC0 == 0x80:
+            b -= 1
+        out.append((a, b))
+    return out
+
+
+def digest_kept(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT, with_text: bool = False) -> DataFrame:
+    """One row per document: id, n_bytes, n_removed, n_spans, kept_sha256; `with_text` adds the text that is left, where characters that are covered in part stay whole."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             ids, texts, rows = batch.column(0), batch.column(1), []
             for i, spans in enumerate(map(_spans_of, batch.column(2).to_pylist())):
-                data = _bytes_of(texts[i].as_py())
-                rows.append((len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(_kept(data, spans)).hexdigest()))
-            n, removed, count, sha = zip(*rows, strict=True) if rows else ((), (), (), ())
-            yield pa.RecordBatch.from_arrays([ids, pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(count, pa.int64()), pa.array(sha, pa.string())], names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
-
+                raw = texts[i].as_py()
+                data = _bytes_of(raw)
+                left = None if raw is None else _kept(data, _whole_chars(data, spans)).decode("utf-8", "replace")
+                rows.append((len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(_kept(data, spans)).hexdigest(), left))
+            kinds = (pa.int64(),) * 3 + (pa.string(),) * 2
+            yield pa.RecordBatch.from_arrays([ids, *[pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)]], names=["id", *names])
+
+    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "text"]
     kind = docs.schema[id_col].dataType.simpleString()
-    found = _with_spans(docs, length, id_col, text_col, group_limit).select("id", "text", "spans")
-    return found.mapInArrow(run, f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string").withColumnRenamed("id", id_col)
+    rest, met = _with_spans(docs, length, id_col, text_col, group_limit)
+    data, none = F.coalesce("text", F.lit(b"")), F.lit(0).cast("long")
+    same = rest.select("id", F.octet_length(data).cast("long").alias("n_bytes"), none.alias("n_removed"), none.alias("n_spans"), F.sha2(data, 256).alias("kept_sha256"), F.col("text").cast("string").alias("text"))
+    less = met.select("id", "text", "spans").mapInArrow(run, f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string")
+    return same.unionByName(less).select(F.col("id").alias(id_col), *(names if with_text else names[:-1]))
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> DataFrame:
     """The rows of `docs` with the text less its repeated bytes; characters that a span covers in part stay whole."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             texts, out = batch.column(1), []
             for i, spans in enumerate(map(_spans_of, batch.column(2).to_pylist())):
-                data, whole = texts[i].as_py(), []
-                for a, b in spans:
-                    while a < b and data[a] & 0xC0 == 0x80:
-                        a += 1
-                    while b > a and b < len(data) and data[b] & 0xC0 == 0x80:
-                        b -= 1
-                    whole.append((a, b))
-                out.append(None if data is None else _kept(data, whole).decode("utf-8", "replace"))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], names=["row", "kept"])
-
-    found = _with_spans(docs, length, id_col, text_col, group_limit).select("row", "text", "spans")
-    row = found.schema["row"].dataType.simpleString()
-    kept = found.mapInArrow(run, f"row {row}, kept string")
-    return kept.select(*[(F.col("kept") if c == text_col else F.col("row").getField(c)).alias(c) for c in docs.columns])
+                data = texts[i].as_py()
+                out.append(None if data is None else _kept(data, _whole_chars(data, spans)).decode("utf-8", "replace"))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], names=["rest", "kept"])
+
+    rest, met = _with_spans(docs, length, id_col, text_col, group_limit)
+    kind = met.schema["rest"].dataType.simpleString()
+    kept = rest.select("rest", F.col("text").cast("string").alias("kept")).unionByName(met.select("rest", "text", "spans").mapInArrow(run, f"rest {kind}, kept string"))
+    return kept.select(*[(F.col("kept") if c == text_col else F.col("rest").getField(c)).alias(c) for c in docs.columns])
 
 
 def op2_interval_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Repeats of 400 bytes removed from every document, as counts and digests."""
-    return digest_kept(table(spark, sf_dir, "documents"))
+    """Repeats of 400 bytes removed from every document: counts and digests, the text that is left, and whether something went."""
+    return digest_kept(table(spark, sf_dir, "documents"), with_text=True).withColumn("repeated", F.col("n_removed") > 0)
