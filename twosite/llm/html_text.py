@@ -1,10 +1,11 @@
 """Main text of web pages by line-block distribution.
 
 A page becomes lines: one for each block of markup, without tags, scripts, styles and forms. A line weighs its characters, or nothing
-where its element marks it as page furniture (menus, headers, footers, sidebars, adverts, notices, comments) or where links make up most of it.
+where its element marks it as page furniture (menus, headers, footers, sidebars, adverts, notices, comments) or where links make up most of it; inside an article
+element links do not count against it, and it weighs `SURGE` more, so that a short paragraph there is a surge of its own.
 The weights summed over a sliding window of lines give the distribution along the page. It surges where the sum leaves zero and dives where it is back at zero, so furniture of
 fewer than `WINDOW` lines does not end a run. A run is kept if its peak reaches `SURGE` characters or a share of the highest peak, whichever is less; its lines with weight are
-the text. If the page names its article, lines outside of it weigh nothing and every run inside it stays: there the elements and names decide, not the sums.
+the text. This holds for every page; elements and names are weights only, and what stands outside of an article is judged by its sums as on a page without one.
 
 Defined results: null, empty or furniture-only html gives the empty text; unclosed, cut and stray tags are read as browsers read
 them, near enough; character references are decoded, also without their semicolon; nested furniture hides what it holds; a page of any length is read once, from left to right.
@@ -23,9 +24,9 @@ from twosite.llm.common import table, texts_of
 
 #: Lines in a sliding window.
 WINDOW = 3
-#: Characters, and share of the highest peak, of which a run's peak must reach the lesser where the page names no article.
+#: Characters, and share of the highest peak, of which a run's peak must reach the lesser.
 SURGE, PEAK_SHARE = 80, 0.2
-#: Share of a line's characters inside links beyond which it counts as a menu, where the page names no article.
+#: Share of a line's characters inside links beyond which it counts as a menu, outside of an article.
 LINK_SHARE = 0.6
 
 _TOKEN = re.compile(
@@ -61,23 +62,26 @@ def is_furniture(attributes: str, in_article: bool) -> bool:
     return False
 
 
-def page_lines(html: str) -> tuple[list[tuple[str, int, int]], bool]:
-    """Lines as (text, weight, link characters), and whether the page names an article."""
+def page_lines(html: str) -> list[tuple[str, int]]:
+    """Lines as (text, weight); furniture is a line without text or weight."""
     open_tags: list[tuple[str, bool, bool]] = []  # name, hides what it holds, is an article
     hidden = articles = links = 0
-    named = False
-    lines: list[tuple[str, int, int, bool]] = []
+    lines: list[tuple[str, int]] = []
     parts: list[str] = []
-    seen_hidden = linked = 0
+    linked = 0
+    furniture = False  # whether the line has text that is hidden
 
     def end_line():
-        nonlocal seen_hidden, linked
-        if parts:
-            text = _SPACE.sub(" ", markup.unescape("".join(parts))).strip()
-            if text:
-                lines.append((text, 0 if seen_hidden else len(text), linked, articles > 0))
-            parts.clear()
-        seen_hidden = linked = 0
+        nonlocal linked, furniture
+        text = _SPACE.sub(" ", markup.unescape("".join(parts))).strip() if parts else ""
+        if text:
+            menu = not articles and linked > LINK_SHARE * len(text)
+            lines.append((text, 0 if menu else len(text) + SURGE * (articles > 0)))
+        elif furniture:
+            lines.append(("", 0))
+        parts.clear()
+        furniture = False
+        linked = 0
 
     def close(name: str) -> None:
         nonlocal hidden, articles, links
@@ -98,6 +102,7 @@ def page_lines(html: str) -> tuple[list[tuple[str, int, int]], bool]:
             token = m[0]
             if token[0] != "<" or token == "<":
                 if hidden:
+                    furniture = furniture or not token.isspace()
                     continue
                 parts.append(token)
                 if links:
@@ -127,27 +132,24 @@ def page_lines(html: str) -> tuple[list[tuple[str, int, int]], bool]:
             marked = is_furniture(attributes, articles > 0) or bool(re.search(r"(?:^|\s)hidden(?:\s|=|$)|display\s*:\s*none", attributes))
         hides = marked or name in _FURNITURE and not (name == "header" and articles)
         is_article = name in _ARTICLE and not hidden
-        named |= is_article
         hidden += hides
         articles += is_article
         links += name == "a"
         open_tags.append((name, hides, is_article))
     end_line()
-    if named:
-        return [(t, w if inside else 0, n) for t, w, n, inside in lines], True
-    return [(t, 0 if n > LINK_SHARE * max(1, len(t)) else w, n) for t, w, n, _ in lines], False
+    return lines
 
 
-def main_text(html: str) -> str:
+def main_text(html: str, window: int = WINDOW) -> str:
     """Text between surge and dive points, one block a line."""
-    lines, named = page_lines(html)
-    weights = [w for _, w, _ in lines]
+    lines = page_lines(html)
+    weights = [w for _, w in lines]
     if not any(weights):
         return ""
     runs: list[tuple[int, int, int]] = []  # first line, line after the last, peak of the window sums
     start, peak, total = None, 0, 0
-    for i, w in enumerate([*weights, *[0] * WINDOW]):
-        total += w - (weights[i - WINDOW] if i >= WINDOW else 0)
+    for i, w in enumerate([*weights, *[0] * window]):
+        total += w - (weights[i - window] if i >= window else 0)
         if total:
             if start is None:
                 start, peak = i, 0  # a surge
@@ -155,7 +157,7 @@ def main_text(html: str) -> str:
         elif start is not None:
             runs.append((start, min(i, len(lines)), peak))  # a dive
             start = None
-    least = 0 if named else min(SURGE, PEAK_SHARE * max(p for _, _, p in runs))
+    least = min(SURGE, PEAK_SHARE * max(p for _, _, p in runs))
     return "\n".join(lines[i][0] for a, b, p in runs if p >= least for i in range(a, b) if weights[i])
 
 
