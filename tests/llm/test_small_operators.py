@@ -230,3 +230,33 @@ def test_search_beyond_doubles(spark):
     frame = spark.createDataFrame(big, "id long, v array<double>").select("id", "v")
     out = [tuple(r) for r in S.search(frame, frame.where("id = 0"), scale=1.0).orderBy("rank").collect()]
     assert [r[2] for r in out] == [2, 1]
+
+
+def test_scores_beyond_64_bits_are_ranked_exactly(spark):
+    rows = [(0, [1e30, 1.0]), (1, [1e30, 2.0]), (2, [-1e300, 0.0]), (3, [1e305, 1.0]), (50, [1.0, 2.0])]
+    frame = spark.createDataFrame(rows, "id long, v array<double>")
+    out = [tuple(r) for r in S.search(frame, frame.where("id = 0")).orderBy("rank").collect()]
+    assert [r[2] for r in out] == [3, 1, 50, 2] and {r[3] for r in out} == {2**63 - 1, -(2**63)}
+
+
+def test_the_threshold_rises_and_prunes():
+    rng = np.random.default_rng(4)
+    vectors = np.floor(256 * rng.normal(0, 0.3, (5000, 24)) * np.linspace(1.5, 0.05, 24))
+    ids, query = np.arange(5000), vectors[17]
+    postings, high, low = np.ascontiguousarray(vectors.T), vectors.max(0), vectors.min(0)
+
+    class Counted(np.ndarray):
+        read = 0
+
+        def __getitem__(self, key):
+            out = np.ndarray.__getitem__(self, key)
+            if isinstance(key, tuple):
+                Counted.read += out.size
+            return out
+
+    best = S.top_k(ids, postings.view(Counted), 17, query, 5, high, low)
+    scores = sorted((-int(s), i) for i, s in enumerate(vectors @ query) if i != 17)[:5]
+    assert [(int(s), i) for s, i in best] == [(-s, i) for s, i in scores]
+    assert Counted.read < 0.6 * vectors.size
+    first, Counted.read = Counted.read, 0
+    assert S.top_k(ids, postings.view(Counted), 17, query, 5, high, low, float(best[-1][0])) == best and Counted.read < first
