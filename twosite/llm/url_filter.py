@@ -2,8 +2,8 @@
 
 A list entry is a canonical URL without scheme: `host/path`, or `host/` for a whole site. A page looks up its own canonical URL
 and the site entries of its host and of each parent domain. The look-ups go through a blocked Bloom filter (one 256-bit
-block per key, eight bits set in it, one in each 32-bit lane), a value of fixed size. Only possible hits reach the exact hash join, which removes
-false positives.
+block per key, eight bits set in it, one in each 32-bit lane), a value of fixed size, inside the scan. Only possible hits reach the exact hash join, which removes
+false positives. The urls that it finds make a second filter: pages that it rules out get their verdict where they were read, and only the rest is shuffled, to a join with these urls.
 
 Defined results: a null url, or one without `://`, has an empty host and path, fits no rule and is allowed; repeated
 rows each get the verdict; an empty list blocks nothing; columns of `pages` other than the id and the url are not read.
@@ -16,7 +16,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import table
+from twosite.llm.common import cut, table
 
 #: Filter size in blocks of 32 bytes: 512 KB whatever the list's length; 300,000 entries keep it near 1 % false positives, more make it less selective, never wrong.
 BLOCKS = 1 << 14
@@ -31,8 +31,9 @@ RULES = (
     ("allow", "com", "/fr/"),
     ("block", "com", "/de/"),
 )
-#: Sites that the production list names.
-LISTED = ("spam-farm.example.org/", "cheap-pills.example.com/", "casino-win.example.org/", "free-bets.example.com/", "ads-track.example.org/")
+#: Sites that the production list names: known families of spam and advert hosts under each of the public example domains.
+FAMILIES = ("spam-farm", "cheap-pills", "casino-win", "free-bets", "ads-track", "adult-x")
+LISTED = tuple(f"{family}.example.{top}/" for family in FAMILIES for top in ("com", "net", "org"))
 
 
 def url_parts(url: Column) -> tuple[Column, Column]:
@@ -105,18 +106,29 @@ def filter_urls(pages: DataFrame, listed: DataFrame, rules: Sequence[tuple[str,
     host, path = url_parts(F.col(url_col))
     rows = pages.select(F.col(id_col).alias("page_id"), host.alias("host"), path.alias("path"))
     listed = listed.select(F.col("key")).where("key is not null").distinct()
-    bloom = blocked_bloom(listed, blocks)
     # A row of fixed size at most; the scalar subquery hands it to every task once.
-    words = bloom.scalar()
-    urls = rows.select("host", "path").distinct().select("host", "path", F.explode(lookups(F.col("host"), F.col("path"))).alias("key"))
-    hits = urls.where(might_hold(words, F.col("key"), blocks)).join(listed, "key", "left_semi").select("host", "path").distinct().withColumn("listed", F.lit(True))
+    words = blocked_bloom(listed, blocks).scalar()
+    keys = rows.select("host", "path", F.explode(lookups(F.col("host"), F.col("path"))).alias("key")).where(might_hold(words, F.col("key"), blocks))
+    found = keys.distinct().join(listed, "key", "left_semi").select("host", "path").distinct()
+    hits = cut(found.select("host", "path", F.xxhash64("host", "path").alias("k"), F.lit(True).alias("listed")))
+    # As a generator's output the key is computed once for all tests of it.
+    named = rows.select("*", F.explode(F.array(F.xxhash64("host", "path"))).alias("k"))
+    touched = _touched(hits, blocks)
+    met = named.where(touched).join(hits.drop("k"), ["host", "path"], "left")
+    judged = named.where(~touched).select("page_id", "host", "path", F.lit(None).cast("boolean").alias("listed")).unionByName(met.select("page_id", "host", "path", "listed"))
     rule, verdict = fitting_rule(F.col("host"), F.col("path"), rules)
-    return rows.join(hits, ["host", "path"], "left").select(
+    return judged.select(
         F.col("page_id").alias(id_col), "host", "path", rule.alias("rule"), F.coalesce("listed", F.lit(False)).alias("listed"),
         F.coalesce(verdict, F.when(F.col("listed"), "block"), F.lit("allow")).alias("verdict"),
     )
 
 
+def _touched(hits: DataFrame, blocks: int) -> Column:
+    """Predicate on a column `k`: it may be among the column `k` of `hits`."""
+    words = blocked_bloom(hits.select(F.col("k").alias("key")), blocks).scalar()
+    return F.coalesce(might_hold(words, F.col("k"), blocks), F.lit(True))
+
+
 def op9_url_bloom(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Verdict for every page under the fixed rules and the listed sites."""
     listed = spark.createDataFrame([(x,) for x in LISTED], "key string")
