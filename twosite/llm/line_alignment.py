@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, table
+from twosite.llm.common import cut, settle, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 #: For links by single lines: classes that a rare line is in at most, and its characters at least.
@@ -194,40 +194,52 @@ def _classes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return rows.groupBy("c").agg(F.min("order").alias("first"), F.count_distinct("order.late", F.coalesce("order.id", F.lit(0))).alias("m"), F.any_value("hs").alias("hs"), F.any_value("sizes").alias("sizes"))
 
 
-def _links(classes: DataFrame, by: str) -> tuple[DataFrame, DataFrame]:
-    """What links classes as (c, k), and (k, owner) for each k that links, with its first holder."""
+def _held(classes: DataFrame, by: str) -> DataFrame:
+    """What may link classes: order (of the class), k, size (null for runs)."""
     order = F.struct("first", "c")
     if by == "runs":
         ordered = classes.select(order.alias("order"), "hs", "sizes")
-        held = ordered.mapInArrow(_runs, f"order {ordered.schema['order'].dataType.simpleString()}, ks array<bigint>").select("order", F.explode("ks").alias("k"), F.lit(None).cast("int").alias("size"))
-        links = F.lit(True)
-    else:
-        held = classes.select(order.alias("order"), F.explode(F.array_distinct(F.arrays_zip("hs", "sizes"))).alias("x")).where(F.col("x.sizes") >= RARE_CHARS).select("order", F.col("x.hs").alias("k"), F.col("x.sizes").alias("size"))
-        links = (F.col("n") <= RARE_CLASSES) | (F.col("size") >= LONG_CHARS)
-    shared = held.groupBy("k").agg(F.count("*").alias("n"), F.min("order").alias("owner"), F.max("size").alias("size"))
-    return held.select(F.col("order.c").alias("c"), "k"), shared.where((F.col("n") > 1) & links).select("k", F.col("owner.c").alias("owner"))
+        return ordered.mapInArrow(_runs, f"order {ordered.schema['order'].dataType.simpleString()}, ks array<bigint>").select("order", F.explode("ks").alias("k"), F.lit(None).cast("int").alias("size"))
+    lines = classes.select(order.alias("order"), F.explode(F.array_distinct(F.arrays_zip("hs", "sizes"))).alias("x"))
+    return lines.where(F.col("x.sizes") >= RARE_CHARS).select("order", F.col("x.hs").alias("k"), F.col("x.sizes").alias("size"))
 
 
-def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by: str = "lines") -> DataFrame:
-    """c, first, whole, spans: for each text that loses lines, the spans its first document loses, and whether its copies lose all."""
+def _pairs(classes: DataFrame, by: str) -> DataFrame:
+    """Classes to align: c, and owner, the first holder of something that links it."""
+    held = cut(_held(classes, by))
+    # Only keys travel to find the few that several classes hold.
+    links = F.lit(True) if by == "runs" else (F.col("n") <= RARE_CLASSES) | (F.col("size") >= LONG_CHARS)
+    several = cut(held.groupBy("k").agg(F.count("*").alias("n"), F.max("size").alias("size")).where((F.col("n") > 1) & links).select("k"))
+    near = thin(held.select("k", "order"), several).join(several, "k", "left_semi")
+    owners = near.groupBy("k").agg(F.min("order").alias("owner"))
+    return near.join(owners, "k").where(F.col("owner.c") != F.col("order.c")).select(F.col("order.c").alias("c"), F.col("owner.c").alias("owner")).distinct()
+
+
+def _removals(docs: DataFrame, id_col: str, text_col: str, by: str) -> DataFrame:
     classes = cut(_classes(docs, id_col, text_col))
-    held, shared = _links(classes, by)
-    shared = cut(shared)
-    pairs = cut(thin(held, shared.select("k")).join(shared, "k").where(F.col("owner") != F.col("c")).select("c", "owner").distinct())
-    later = pairs.join(classes.select("c", "hs", "sizes"), "c")
-    both = later.join(classes.select(F.col("c").alias("owner"), F.col("hs").alias("other")), "owner").select("c", "hs", "sizes", "other")
+    pairs = cut(_pairs(classes, by))
+    paired = pairs.select(F.xxhash64("c").alias("k")).unionByName(pairs.select(F.xxhash64("owner").alias("k")))
+    lines = cut(thin(classes.select(F.xxhash64("c").alias("k"), "c", "hs", "sizes"), paired).drop("k"))
+    later = pairs.join(lines, "c")
+    both = later.join(lines.select(F.col("c").alias("owner"), F.col("hs").alias("other")), "owner").select("c", "hs", "sizes", "other")
     spans = both.mapInArrow(_align, "c binary, start int, stop int").groupBy("c").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
     counted = F.filter("sizes", lambda x: x > 0)
     whole = (F.size(counted) >= BLOCK_LINES) | (F.aggregate(counted, F.lit(0).cast("long"), lambda a, x: a + x) >= BLOCK_CHARS)
-    out = classes.select("c", "first", (whole & (F.col("m") > 1)).alias("whole")).join(spans, "c", "left")
-    return cut(out.where("whole or spans is not null").withColumn("k", F.xxhash64("c")))
+    copied = classes.where((F.col("m") > 1) & whole).select("c", "first", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans"))
+    acts = copied.unionByName(spans.select("c", F.lit(None).cast(classes.schema["first"].dataType).alias("first"), "spans"))
+    return acts.groupBy("c").agg(F.max("first").alias("first"), F.max(F.col("first").isNotNull()).alias("whole"), F.first("spans", ignorenulls=True).alias("spans")).withColumn("k", F.xxhash64("c"))
+
+
+def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by: str = "lines") -> DataFrame:
+    """c, first, whole, spans, k: for each text that loses lines, the spans its first document loses, and whether its copies lose all (then first has the order of the one that does not)."""
+    return settle(lambda: _removals(docs, id_col, text_col, by))
 
 
 def align_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by: str = "lines") -> DataFrame:
-    """The rows of `docs` as (row, text, n_lines, n_removed): all columns in `row`, and the text that is left. `by`: what links documents, "runs" or single "lines"."""
+    """The rows of `docs` as (row, text, n_lines, n_removed): all columns but the text in `row`, and the text that is left. `by`: what links documents, "runs" or single "lines"."""
     acts = removals(docs, id_col, text_col, by)
     text = F.col("text")
-    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != text_col]).alias("row")
     rows = docs.select(row, F.col(f"`{id_col}`").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text"))
     rows = settled(rows.withColumn("c", F.unhex(F.md5("text"))).withColumn("k", F.xxhash64("c")))
     touched = F.coalesce(may_hold(acts.select("k")) & text.isNotNull(), F.lit(False))
