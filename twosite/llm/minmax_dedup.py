@@ -23,12 +23,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, drop_cut, table
+from twosite.llm.common import cut, drop_cut, settle, slices, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 #: Permutations; a signature has twice as many values.
 PERMUTATIONS = 60
-#: Bands and values in each: a pair of similarity 0.85 shares a band but for 2 in 10 million, one of 0.8 but for 8 in 100,000.
+#: Bands and values in each: a pair of similarity s shares none with probability (1 - s^5)^24, which is 8 in 10 million at 0.85 and 7 in 100,000 at 0.8.
 BANDS, WIDTH = 24, 5
 #: One band in so many is compared first.
 HUB_SHARE = 3
@@ -81,7 +81,7 @@ def _signatures(size: int, permutations: int, bands: int, width: int):
 
     def run(batches):
         keys, order = permutation_keys(permutations), band_order(permutations, bands, width)
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             texts, n, digests, band_rows = batch.column(2), [], [], []
             for i in range(batch.num_rows):
                 s = shingle_hashes(texts[i].as_py() or b"", size)
@@ -98,7 +98,7 @@ def _full_sets(size: int):
     """id, k, text to set digest, set size, set."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             texts = batch.column(2)
             sets = [s for i in range(batch.num_rows) if len(s := shingle_hashes(texts[i].as_py() or b"", size))]
             digests = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
@@ -170,7 +170,9 @@ def candidates(sets: DataFrame, percent: int) -> DataFrame:
 def _mixed(buckets: DataFrame, roots: DataFrame) -> DataFrame:
     """The buckets that hold more than one component, with the root of each class."""
     placed = buckets.join(roots, F.col("c") == F.col("node"), "left").select("band", "key", "c", "n", F.coalesce("root", "c").alias("root"))
-    mixed = placed.groupBy("band", "key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band", "key")
+    placed = cut(placed)
+    # Written first, so that the join below stands alone in its stage and a hot bucket can be split.
+    mixed = cut(placed.groupBy("band", "key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band", "key"))
     return placed.join(mixed, ["band", "key"], "left_semi")
 
 
@@ -195,7 +197,7 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     for least_band in (bands - bands // HUB_SHARE, 0):
         placed = _mixed(buckets, roots) if roots is not None else buckets.withColumn("root", F.col("c"))
         placed = placed.where(F.col("band") >= least_band)
-        hubs = placed.groupBy("band", "key").agg(F.min_by(F.struct("c", "n", "root"), F.xxhash64("c", "band", F.lit(least_band))).alias("hub"))
+        hubs = cut(placed.groupBy("band", "key").agg(F.min_by(F.struct("c", "n", "root"), F.xxhash64("c", "band", F.lit(least_band))).alias("hub")))
         near = F.least("n", "hub.n") * 100 >= F.greatest("n", "hub.n") * percent
         pairs = placed.join(hubs, ["band", "key"]).where((F.col("hub.root") != F.col("root")) & near).select(F.least("c", "hub.c").alias("a"), F.greatest("c", "hub.c").alias("b")).distinct()
         edges = confirm(pairs, sets, percent)
@@ -204,7 +206,7 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     more = confirm(candidates(sets.join(still, "c"), percent), sets, percent)
     roots, _ = connect(more.unionByName(roots.select(F.col("root").alias("a"), F.col("node").alias("b"))))
     rooted = light.join(roots, F.col("digest") == F.col("node"), "left").select("id", "k", "n", F.coalesce("root", "digest").alias("root"))
-    least = rooted.where("n > 0").groupBy("root").agg(F.min("id").alias("component"))
+    least = cut(rooted.where("n > 0").groupBy("root").agg(F.min("id").alias("component")))
     component = F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id"))
     out = rooted.join(least, "root", "left").select("id", "k", "n", component.alias("component"))
     return out.select(F.col("id").alias(id_col), "k", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"), F.coalesce(F.col("id") == F.col("component"), F.lit(False)).alias("kept"))
@@ -212,12 +214,13 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
 
 def keep_one(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of `docs` less near-duplicates: of each component its smallest id stays, one row of it. Rows without a word all stay."""
-    found = cut(components(docs, shingle, percent, id_col=id_col, text_col=text_col))
+    found = settle(lambda: components(docs, shingle, percent, id_col=id_col, text_col=text_col))
     linked = found.where("n_shingles > 0 and component_id is not null")
     chosen = linked.where("kept").groupBy("component_id").agg(F.min("k").alias("k"))
     # What becomes of rows by key: all others stay. A chosen row that is repeated stays once.
     fate = linked.groupBy("k").agg(F.count("*").alias("m")).join(chosen.select("k", F.lit(True).alias("chosen")), "k", "left")
     fate = cut(fate.where("chosen is null or m > 1").select("k", F.coalesce("chosen", F.lit(False)).alias("once")))
+    drop_cut(found)
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
     rows = settled(docs.select(row, F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k")))
     # Only rows that may go are shuffled.
