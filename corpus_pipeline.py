@@ -5,11 +5,13 @@ Each stage takes all that its predecessor kept. Those before the last return the
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twosite.llm import attention_quality, line_alignment, minmax_dedup, packing, suffix_repeats
-from twosite.llm.common import cut, table
+from twosite.llm.common import drop_cut, settle, table
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -56,5 +58,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows of the last stage over the whole of `documents`."""
     docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES[:-1]:
-        docs = cut(stage(spark, docs, sf_dir))
+        before, docs = docs, settle(partial(stage, spark, docs, sf_dir))
+        drop_cut(before)
     return STAGES[-1][1](spark, docs, sf_dir)
