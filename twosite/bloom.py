@@ -18,18 +18,21 @@ MULTIPLIERS = (1103515245, 1664525001, 1220703125, 1815976680, 1140671485, 16645
 OFFSETS = (12345, 1013904223, 2531011, 12820163, 54321, 907633385)
 MIXERS = (1566083941, 1812433253, 1597334677, 1103547991, 1406868647, 1654615998)
 
-#: Bytes beyond which a filter is not handed to every task as one value.
-MOST_BYTES = 1 << 30
+#: Bytes beyond which a filter is not handed to every task as one value: four times the published size.
+MOST_BYTES = 64 << 20
+#: Words of a filter that are put in order together; larger filters are put in order piece by piece.
+PIECE_WORDS = 1 << 13
 
 
 @dataclass(frozen=True)
 class BloomSpec:
-    """Bits, hash functions, hash family and engine of a filter."""
+    """Bits, hash functions, hash family and engine of a filter. `fan_in`: partial filters that meet in one merger of the first level, where a tree merges them; 0 for one level."""
 
     bits: int
     hashes: int = 2
     family: str = "xxhash64"
     engine: str = "words"
+    fan_in: int = 0
 
     def __post_init__(self):
         if self.bits < 1 or not 1 <= self.hashes <= len(MIXERS):
@@ -45,7 +48,7 @@ class BloomSpec:
 
     @classmethod
     def for_keys(cls, keys: int, bits_per_key: int = 8, hashes: int = 2, **more) -> BloomSpec:
-        """Spec for a number of keys, within the size that may be handed out."""
+        """Spec for a number of keys, within the size that may be handed out; `expected_fpr` tells what a filter at that bound is still worth."""
         return cls(min(max(64, keys * bits_per_key), 8 * MOST_BYTES), hashes, **more)
 
 
@@ -127,19 +130,29 @@ def bits_in_common(a: DataFrame, b: DataFrame) -> DataFrame:
     return both.agg(total(F.col("x")).alias("a"), total(F.col("y")).alias("b"), total(F.col("x").bitwiseAND(F.col("y"))).alias("both"))
 
 
+def _in_order(words: DataFrame, spec: BloomSpec) -> DataFrame:
+    """One row from (word, bits) rows, one for each word: `filter`, all words in order. Pieces are ordered side by side; only they meet in one task."""
+    arrayed = lambda by: F.transform(F.array_sort(F.collect_list(F.struct(by, "bits"))), lambda x: x["bits"])
+    if spec.bits <= 64 * PIECE_WORDS:
+        return words.agg(arrayed("word").alias("filter"))
+    pieces = words.groupBy(F.floor(F.col("word") / PIECE_WORDS).alias("piece")).agg(arrayed("word").alias("bits"))
+    return pieces.agg(F.flatten(arrayed("piece")).alias("filter"))
+
+
 def dense_filter(df: DataFrame, key: Column, spec: BloomSpec) -> DataFrame:
     """One row: `filter`, all words in order. Empty words join the rows before the aggregation, so build, merge and finish take one shuffle and no join."""
     rows = df.where(key.isNotNull()).select(F.explode(F.array(*positions(key, spec))).alias("pos"))
-    rows = rows.select(F.floor(F.col("pos") / 64).cast("long").alias("word"), _bit(F.pmod(F.col("pos"), F.lit(64))).alias("bits"))
+    rows = rows.select(F.shiftright("pos", 6).alias("word"), _bit(F.pmod(F.col("pos"), F.lit(64))).alias("bits"))
+    if spec.fan_in:
+        rows = rows.groupBy("word", F.floor(F.spark_partition_id() / spec.fan_in).alias("merger")).agg(F.bit_or("bits").alias("bits")).drop("merger")
     zeros = df.sparkSession.range(0, -(-spec.bits // 64), 1, 1).select(F.col("id").alias("word"), F.lit(0).cast("long").alias("bits"))
-    words = rows.unionByName(zeros).groupBy("word").agg(F.bit_or("bits").alias("bits"))
-    return words.agg(F.transform(F.array_sort(F.collect_list(F.struct("word", "bits"))), lambda x: x["bits"]).alias("filter"))
+    return _in_order(rows.unionByName(zeros).groupBy("word").agg(F.bit_or("bits").alias("bits")), spec)
 
 
 def finalize(words: DataFrame, spec: BloomSpec) -> DataFrame:
-    """One row: `filter`, all words in order."""
-    every = words.sparkSession.range(-(-spec.bits // 64)).join(words, F.col("id") == F.col("word"), "left").select("id", F.coalesce("bits", F.lit(0).cast("long")).alias("bits"))
-    return every.agg(F.transform(F.array_sort(F.collect_list(F.struct("id", "bits"))), lambda x: x["bits"]).alias("filter"))
+    """One row: `filter`, all words in order, from those with a bit."""
+    zeros = words.sparkSession.range(0, -(-spec.bits // 64), 1, 1).select(F.col("id").alias("word"), F.lit(0).cast("long").alias("bits"))
+    return _in_order(merge(words, zeros), spec)
 
 
 class Bloom:

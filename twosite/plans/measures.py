@@ -113,6 +113,5 @@ def scan_report(df: DataFrame) -> DataFrame:
 
 
 def scans_of(run: JoinRun, table_path_part: str) -> int:
-    """Scans of a table in the executed plan, subqueries included."""
-    plan = run.result._jdf.queryExecution().executedPlan().toString()
-    return plan.count(table_path_part)
+    """Scans of a table in the executed plan, subqueries included; what is reused is scanned once."""
+    return sum(name.startswith("Scan ") and table_path_part in text for name, text in run.nodes())

@@ -37,6 +37,21 @@ class JoinRun:
         for df in self.held:
             df.unpersist()
 
+    def settled(self) -> DataFrame:
+        """The result as a frame that holds nothing: as it is where nothing was persisted, else written to the shared folder."""
+        if not self.held:
+            return self.result
+        spark, path = self.result.sparkSession, shared_path(self.result.sparkSession, "result")
+        try:
+            self.result.write.parquet(path)
+        finally:
+            self.release()
+        return spark.read.schema(self.result.schema).parquet(path)
+
+    def nodes(self) -> list[tuple[str, str]]:
+        """Name and description of each node of the plan that ran, or will run, subqueries included; what is reused counts where it is made."""
+        return walk(self.result._jdf.queryExecution().executedPlan())
+
     def explain(self, mode: str = "formatted") -> str:
         """The executed plan with the steps before it."""
         text = self.result.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString(mode)
@@ -44,6 +59,29 @@ class JoinRun:
         return "\n".join([f"{self.algorithm}: " + " -> ".join(self.stages), plan])
 
 
+def walk(plan, persisted: set[int] | None = None) -> list[tuple[str, str]]:
+    """Nodes of a physical plan: stages and adaptive plans are entered, reused exchanges and subqueries are not, and persisted tables once."""
+    persisted = set() if persisted is None else persisted
+    kind = plan.getClass().getSimpleName()
+    if kind == "AdaptiveSparkPlanExec":
+        return walk(plan.executedPlan(), persisted)
+    if kind.endswith("QueryStageExec"):
+        return walk(plan.plan(), persisted)
+    if kind.startswith("Reused"):
+        return [(plan.nodeName(), plan.nodeName())]
+    out = [(plan.nodeName(), plan.simpleString(2000))]
+    if kind == "InMemoryTableScanExec":
+        made = plan.relation().cachedPlan()
+        if made.id() in persisted:
+            return out
+        persisted.add(made.id())
+        return out + walk(made, persisted)
+    for group in (plan.children(), plan.subqueries()):
+        for i in range(group.size()):
+            out += walk(group.apply(i), persisted)
+    return out
+
+
 def localize(q: JoinQuery, table: TwoSiteTable) -> DataFrame:
     """Local predicate and projection. Keys are named alike on both sides; for an inner join, rows with a null key go."""
     is_db = table is q.db
@@ -134,6 +172,9 @@ def settings(spark: SparkSession, **values: str):
 #: A plan without the session's own one-way runtime filter, so that a plain method stays plain.
 PLAIN = {"spark__sql__optimizer__runtime__bloomFilter__enabled": "false"}
 
+#: A plan that keeps what stands below a join that comes out empty, so that its edges are counted.
+KEEP_EMPTY = {"spark__sql__adaptive__optimizer__excludedRules": "org.apache.spark.sql.execution.adaptive.AQEPropagateEmptyRelation"}
+
 FALLBACK_DIR = "/tmp/checkpoints"
 
 

@@ -97,9 +97,11 @@ def rolling_keys(stream: DataFrame, key: str, time: str, shards: int, days: int)
 
             latest = 0
             for pdf in rows:
-                for k, d in zip(pdf["key"], pdf["day"], strict=True):
-                    self.keys.updateValue((int(k),), (int(d),))
-                    latest = max(latest, int(d))
+                # One state update for each key of a batch; a late row does not set its key back.
+                for k, d in pdf.groupby("key")["day"].max().items():
+                    before = self.keys.getValue((int(k),))
+                    self.keys.updateValue((int(k),), (max(int(d), before[0]) if before else int(d),))
+                latest = max(latest, int(pdf["day"].max()))
             old = [k for k, (d,) in self.keys.iterator() if d <= latest - days]
             for k in old:
                 self.keys.removeKey(k)

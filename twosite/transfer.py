@@ -5,7 +5,7 @@ Both sites are one Spark cluster here, so wall time says little about a real lin
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
@@ -25,18 +25,29 @@ def row_bytes(df: DataFrame):
     return total
 
 
+def _figures(seen: Observation) -> dict[str, int]:
+    """What was observed. An edge that the plan dropped, as the other side of the join came out empty, was not crossed: it has no figures even when all listeners have been told."""
+    done = lambda: seen._jo is not None and seen._jo.future().isCompleted()
+    if not done():
+        SparkSession.active()._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+    if not done() or seen._jo.getRow().size() == 0:
+        return {"tuples": 0, "bytes": 0}
+    return seen.get
+
+
 class Ledger:
     """Counts of tuples and bytes by edge. An edge is observed where it is crossed, outside of subqueries; figures are there after the run's action."""
 
     def __init__(self) -> None:
-        self._seen: list[tuple[str, int, Observation]] = []
+        self._seen: list[tuple[str, int, Observation, Callable[[], bool] | None]] = []
         self.fixed: dict[str, int] = {}
 
-    def track(self, df: DataFrame, edge: str, copies: int = 1) -> DataFrame:
+    def track(self, df: DataFrame, edge: str, copies: int = 1, when: Callable[[], bool] | None = None) -> DataFrame:
+        """Count `df` on an edge. `when`, asked after the action, tells whether the edge was crossed, where only the executed plan knows."""
         if edge not in EDGES:
             raise ValueError(f"no edge {edge}")
         seen = Observation()
-        self._seen.append((edge, copies, seen))
+        self._seen.append((edge, copies, seen, when))
         return df.observe(seen, F.count(F.lit(1)).alias("tuples"), F.coalesce(F.sum(row_bytes(df)), F.lit(0)).alias("bytes"))
 
     def note(self, what: str, amount: int) -> None:
@@ -46,8 +57,10 @@ class Ledger:
     def totals(self) -> dict[str, tuple[int, int]]:
         """Tuples and bytes of each edge. Waits for the run's action."""
         out: dict[str, tuple[int, int]] = {}
-        for edge, copies, seen in self._seen:
-            got = seen.get
+        for edge, copies, seen, when in self._seen:
+            if when is not None and not when():
+                continue
+            got = _figures(seen)
             a, b = out.get(edge, (0, 0))
             out[edge] = (a + copies * got["tuples"], b + copies * got["bytes"])
         return out
@@ -65,8 +78,11 @@ def ship_by_hash(df: DataFrame, keys: list[str], workers: int) -> DataFrame:
 
 
 def ship_grouped(df: DataFrame, cluster: Cluster) -> DataFrame:
-    """Each lake worker's tuples to the database worker that its group reads for: many to one, without a shuffle."""
-    return df.coalesce(cluster.db_workers)
+    """Each lake worker's tuples to the database worker that its group reads for: many to one. An exchange, so the lake's scan keeps its own tasks."""
+    reader = {worker: i for i, group in enumerate(cluster.groups()) for worker in group}
+    worker = F.pmod(F.spark_partition_id(), F.lit(cluster.lake_workers))
+    placed = df.withColumn("__reader", F.get(F.array(*[F.lit(reader[w]) for w in range(cluster.lake_workers)]), worker))
+    return placed.repartitionById(cluster.db_workers, F.col("__reader")).drop("__reader")
 
 
 def ship_all(df: DataFrame) -> DataFrame:
@@ -75,8 +91,8 @@ def ship_all(df: DataFrame) -> DataFrame:
 
 
 def deliver(df: DataFrame, ledger: Ledger | None = None) -> DataFrame:
-    """The result to one database worker."""
-    return ledger.track(df, "result").coalesce(1) if ledger is not None else df.coalesce(1)
+    """The result to one database worker, by an exchange: the last aggregation keeps its own tasks."""
+    return (ledger.track(df, "result") if ledger is not None else df).repartition(1)
 
 
 def edges_of(ledgers: Iterable[tuple[str, Ledger]], spark: SparkSession) -> DataFrame:
