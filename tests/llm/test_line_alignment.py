@@ -150,3 +150,41 @@ def test_run_bounds_equal_plain_runs():
     first, last = np.array([0, 4, 1, 5, 0]), np.array([2, 6, 3, 7, 3])
     k = A.run_keys(hs, first, last)
     assert k[0] == k[1] and k[2] == k[3] and len(set(k.tolist())) == 3
+
+
+def plain_rule(rows):
+    """Lines with words that stay, by the rule alone: a line goes if it lies in a run of consecutive lines, three with words or 200 characters, that an earlier text has as well."""
+    bare = [[x.strip(" \t\n\x0b\f\r") for x in t.split("\n")] for _, t in rows]
+    chars = lambda x: len(re.sub(r"[ \t-\r]", "", x))
+    out = []
+    for n, (i, _) in enumerate(rows):
+        mine, gone = bare[n], set()
+        for other in bare[:n]:
+            for a in range(len(mine)):
+                for b in range(len(other)):
+                    k = 0
+                    while a + k < len(mine) and b + k < len(other) and mine[a + k] == other[b + k]:
+                        k += 1
+                    words = [x for x in mine[a : a + k] if x]
+                    if len(words) >= 3 or sum(map(chars, words)) >= 200:
+                        gone.update(range(a, a + k))
+        out.append((i, [x for k, x in enumerate(mine) if x and k not in gone]))
+    return out
+
+
+def test_equals_the_plain_rule(spark):
+    for seed in (11, 12):
+        rng = random.Random(seed)
+        line = lambda n: " ".join("".join(rng.choice("abcdefg") for _ in range(5)) for _ in range(n))
+        pool = [line(rng.choice((1, 2, 2, 9, 25, 45))) for _ in range(10)]
+        rows = [(i, "\n".join(rng.choice([*pool, "", line(2)]) for _ in range(rng.randrange(1, 14)))) for i in range(90)]
+        rows = sorted({t: (i, t) for i, t in reversed(rows) if t.strip()}.values())
+        assert kept(spark, rows) == plain_rule(rows)
+
+
+def test_block_of_many_holders_and_a_very_long_text(spark):
+    block = ["short line one", "short two", "three"]
+    long = "\n".join(f"line {i} of a very long text" for i in range(40_000))
+    rows = [(i, "\n".join([f"own {i}", *block, f"end {i}"])) for i in range(60)] + [(100, long), (101, "start\n" + "\n".join(long.split("\n")[500:520]))]
+    assert kept(spark, rows)[:60] == [(0, ["own 0", *block, "end 0"]), *[(i, [f"own {i}", f"end {i}"]) for i in range(1, 60)]]
+    assert kept(spark, rows)[-1] == (101, ["start"])
