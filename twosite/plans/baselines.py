@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from twosite.model import Cluster, JoinQuery, as_column
 from twosite.plans.algorithms import db_side_join
-from twosite.plans.planner import PLAIN, JoinRun, aggregate, finish, localize, settings, shared_path
+from twosite.plans.planner import PLAIN, JoinRun, aggregate, finish, localize, settings, shared_path, until_exit
 from twosite.transfer import Ledger, ship_by_hash
 
 
@@ -18,7 +18,7 @@ def replicate_db_to_lake(q: JoinQuery, cluster: Cluster = Cluster()) -> JoinRun:
     spark, ledger = q.db.df.sparkSession, Ledger()
     path = shared_path(spark, "copy")
     ledger.track(q.db.df, "db_to_lake").write.parquet(path)
-    copied = q.swap_tables(db=spark.read.schema(q.db.df.schema).parquet(path))
+    copied = q.swap_tables(db=spark.read.schema(q.db.df.schema).parquet(until_exit(spark, path)))
     lake = ship_by_hash(ledger.track(localize(copied, copied.lake), "lake_shuffle"), q.keys, cluster.lake_workers)
     t = ship_by_hash(localize(copied, copied.db), q.keys, cluster.lake_workers)
     return JoinRun("replicate", finish(q, t, lake, ledger), ledger, ["whole database table to the lake", "join in the lake"])
@@ -29,7 +29,7 @@ def preload_lake_to_db(q: JoinQuery, cluster: Cluster = Cluster()) -> JoinRun:
     spark, ledger = q.lake.df.sparkSession, Ledger()
     path = shared_path(spark, "load")
     ledger.track(q.lake.df, "lake_to_db").write.parquet(path)
-    loaded = q.swap_tables(lake=spark.read.schema(q.lake.df.schema).parquet(path))
+    loaded = q.swap_tables(lake=spark.read.schema(q.lake.df.schema).parquet(until_exit(spark, path)))
     t, lake = localize(loaded, loaded.db), localize(loaded, loaded.lake)
     return JoinRun("preload", finish(q, t, lake, ledger), ledger, ["whole lake table to the database", "join in the database"])
 

@@ -46,7 +46,7 @@ class JoinRun:
             self.result.write.parquet(path)
         finally:
             self.release()
-        return spark.read.schema(self.result.schema).parquet(path)
+        return spark.read.schema(self.result.schema).parquet(until_exit(spark, path))
 
     def nodes(self) -> list[tuple[str, str]]:
         """Name and description of each node of the plan that ran, or will run, subqueries included; what is reused counts where it is made."""
@@ -175,9 +175,20 @@ PLAIN = {"spark__sql__optimizer__runtime__bloomFilter__enabled": "false"}
 #: A plan that keeps what stands below a join that comes out empty, so that its edges are counted.
 KEEP_EMPTY = {"spark__sql__adaptive__optimizer__excludedRules": "org.apache.spark.sql.execution.adaptive.AQEPropagateEmptyRelation"}
 
+#: For a local session that names no shared folder, as in tests.
 FALLBACK_DIR = "/tmp/checkpoints"
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
-    """A new path in the folder that driver and executors share."""
-    return f"{(spark.conf.get('spark.checkpoint.dir', None) or FALLBACK_DIR).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    """A new path in the folder that driver and executors share. A cluster must name one."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return f"{(folder or FALLBACK_DIR).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
+def until_exit(spark: SparkSession, path: str) -> str:
+    """A written path, to be deleted when the session's JVM ends."""
+    hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
+    hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(hadoop)
+    return path
