@@ -3,8 +3,8 @@
 A document is a bag of passages of `PASSAGE_WORDS` words. Each passage is described by shares of character classes, repetition and word lengths, and encoded by a small layer.
 Gated attention, learnt from document labels alone, gives each passage its weight; the weighted mean of the encodings gives the score. Only the text is read.
 
-The model is fitted on the driver, on a bounded sample: `TRAIN_DOCS` labelled documents of each class at most, with at most `TRAIN_PASSAGES` passages
-of each, spread over the whole text. Scoring reads whole texts, in one pass without a shuffle, at any length of a text.
+The model is fitted on the driver, on a bounded sample of labelled rows: `TRAIN_DOCS` documents of each class at most, the whole text of each. The driver gets 80 bytes for
+each of their passages. Scoring reads whole texts, in one pass without a shuffle, at any length of a text.
 
 Defined results: null and empty texts are one empty passage and get a score; repeated rows get equal scores; documents without a label, with a null label or with a null id teach nothing;
 without labels of both classes every score is the share of label 1, or 0.5; an empty table gives no rows.
@@ -20,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import table, texts_of
+from twosite.llm.common import freed, slices, table, texts_of
 
 PASSAGE_WORDS = 64
-TRAIN_DOCS, TRAIN_PASSAGES = 2000, 48
+TRAIN_DOCS = 2000
 HIDDEN, GATE, EPOCHS, RATE, DECAY = 16, 8, 120, 0.03, 1e-4
 
 #: Character classes, each by its bytes; bytes beyond ASCII are class 0.
@@ -38,14 +38,12 @@ for _n, _chars in enumerate(_CLASSES):
 FEATURES = len(_CLASSES) + 5
 
 
-def passages(texts: list[str], most: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Features of all passages, and the number of passages of each text. `most`: passages of a text, evenly spread."""
+def passages(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Features of all passages, and the number of passages of each text."""
     parts, sizes, shape = [], [], []
     for text in texts:
         words = text.split()
         starts = range(0, len(words), PASSAGE_WORDS) or (0,)
-        if most and len(starts) > most:
-            starts = [starts[i * len(starts) // most] for i in range(most)]
         for a in starts:
             w = words[a : a + PASSAGE_WORDS]
             n = len(w) or 1
@@ -140,18 +138,16 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", id_col
 
     def run(batches):
         for batch in batches:
-            texts = texts_of(batch.column("text"))
-            x, sizes = passages(texts, TRAIN_PASSAGES) if texts else (np.empty((0, FEATURES)), np.empty(0, np.int64))
-            ends = np.cumsum(sizes)
-            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("y"), pa.array([x[e - n : e].ravel().tolist() for e, n in zip(ends, sizes, strict=True)], pa.list_(pa.float64()))], names=["id", "y", "x"])
+            x = [passages([text])[0].astype(np.float32).tobytes() for text in texts_of(batch.column("text"))]
+            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("y"), pa.array(x, pa.binary())], names=["id", "y", "x"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    bags = rows.mapInArrow(run, f"id {kind}, y int, x array<double>").toArrow()
+    bags = rows.mapInArrow(freed(run), f"id {kind}, y int, x binary").toArrow()
     order = np.argsort(np.asarray(bags["id"]), kind="stable")
-    x = [np.array(v).reshape(-1, FEATURES) for v in bags["x"].to_pylist()]
+    x = [np.frombuffer(v, np.float32).reshape(-1, FEATURES) for v in bags["x"].to_pylist()]
     x = [x[i] for i in order]
     labels_ = np.asarray(bags["y"], np.float64)[order]
-    return fit(np.vstack(x) if x else np.empty((0, FEATURES)), np.array([len(v) for v in x], np.int64), labels_)
+    return fit(np.vstack(x).astype(np.float64) if x else np.empty((0, FEATURES)), np.array([len(v) for v in x], np.int64), labels_)
 
 
 def score(docs: DataFrame, model: AttentionModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -159,31 +155,25 @@ def score(docs: DataFrame, model: AttentionModel, id_col: str = "doc_id", text_c
 
     def run(batches):
         for batch in batches:
-            texts, out = texts_of(batch.column("text")), []
-            for at in range(0, len(texts), 512):
-                out.append(model.score(*passages(texts[at : at + 512])))
-            scores = np.concatenate(out) if out else np.empty(0)
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(scores, pa.float64())], names=["id", "score"])
+            scores = [model.score(*passages(texts_of(part.column("text")))) for part in slices(batch, "text")]
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(np.concatenate(scores) if scores else (), pa.float64())], names=["id", "score"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text"))
-    found = rows.mapInArrow(run, f"id {kind}, score double")
+    found = rows.mapInArrow(freed(run), f"id {kind}, score double")
     return found.select(F.col("id").alias(id_col), is_held_out(F.col("id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
 def keep_good(docs: DataFrame, model: AttentionModel, text_col: str = "text") -> DataFrame:
     """The rows of `docs` whose text scores 0.5 or more."""
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
-    place = docs.columns.index(text_col)
 
     def run(batches):
         for batch in batches:
-            texts, keep = texts_of(batch.column(place)), []
-            for at in range(0, len(texts), 512):
-                keep += (model.score(*passages(texts[at : at + 512])) >= 0.5).tolist()
-            yield batch.filter(pa.array(keep, pa.bool_()))
+            for part in slices(batch, text_col):
+                yield part.filter(pa.array(model.score(*passages(texts_of(part.column(text_col)))) >= 0.5))
 
-    return docs.mapInArrow(run, kinds)
+    return docs.mapInArrow(freed(run), kinds)
 
 
 def op1_attention(spark: SparkSession, sf_dir: str) -> DataFrame:

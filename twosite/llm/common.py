@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import re
 import uuid
 from collections.abc import Callable
 
@@ -21,8 +23,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: `spark.checkpoint.dir`, or a local one where it is unset."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or FALLBACK_DIR).rstrip("/")
+    """Folder that driver and executors share: `spark.checkpoint.dir`, or a local one where a local session has it unset. A cluster must name one."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return (folder or FALLBACK_DIR).rstrip("/")
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -70,6 +75,21 @@ def let(value, body):
     return F.transform(F.array(value), body)[0]
 
 
+def freed(run: Callable) -> Callable:
+    """`run` for `mapInArrow`: at the end of a partition the worker, which lives on, gives the memory that it freed back to the system."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim is not None:
+                trim(0)
+
+    return whole
+
+
 def slices(batch: pa.RecordBatch, text_col: str, most: int = SLICE):
     """A batch cut at so many bytes of its texts, one row at least: what a worker makes of them at once stays small."""
     at = held = 0
