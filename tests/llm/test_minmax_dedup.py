@@ -82,3 +82,21 @@ def test_signature_is_unbiased():
     pool = rng.integers(0, 1 << 62, 1500, np.int64).astype(np.uint64)
     a, b = M.signature(pool[:1000], keys), M.signature(pool[300:1300], keys)
     assert abs((a == b).mean() - 700 / 1300) < 0.06
+
+
+def test_very_long_texts_and_planted_recall(spark):
+    rng = random.Random(21)
+    vocabulary = ["".join(rng.choice("abcdefghijkl") for _ in range(6)) for _ in range(5000)]
+    rows, pairs = [], 0
+    for n in range(250):
+        words = [rng.choice(vocabulary) for _ in range(30_000 if n == 0 else 220)]
+        other = list(words)
+        for _ in range(max(1, len(words) // 80)):
+            other[rng.randrange(len(other))] = rng.choice(vocabulary)
+        a, b = shingles(" ".join(words), 3), shingles(" ".join(other), 3)
+        linked = 100 * len(a & b) >= 85 * len(a | b)
+        pairs += linked
+        rows += [(2 * n, " ".join(words), linked), (2 * n + 1, " ".join(other), linked)]
+    docs = spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in M.components(docs, shingle=3, percent=85).collect()}
+    assert pairs > 100 and got == {i: i - i % 2 if linked else i for i, _, linked in rows}

@@ -260,3 +260,15 @@ def test_the_threshold_rises_and_prunes():
     assert Counted.read < 0.6 * vectors.size
     first, Counted.read = Counted.read, 0
     assert S.top_k(ids, postings.view(Counted), 17, query, 5, high, low, float(best[-1][0])) == best and Counted.read < first
+
+
+def test_frequent_lines_go_and_long_texts_are_judged_whole(spark):
+    boiler = "Terms and Conditions 2024 of the site"
+    rows = [(i, f"own words of document {i} and no other {'x' * i}\n{boiler.upper() if i % 2 else boiler}", "h") for i in range(60)]
+    long = "\n".join(f"line number {'abcdefghij'[i % 10] * (1 + i // 10)}" for i in range(300)) + "\n" + " ".join(f"w{i}" for i in range(60_000))
+    rows += [(100, long, "h"), (101, None, "h"), (102, boiler, "other")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    left = {r.doc_id: r.text for r in L.remove_lines(docs).collect()}
+    assert all(left[i] == rows[i][1].split("\n")[0] for i in range(60)) and left[100] == long and left[101] is None and left[102] == boiler
+    judged = {r.doc_id: r for r in L.judge(docs).collect()}
+    assert judged[100].n_words == len(long.split()) and judged[100].removed_chars == 0 and judged[0].removed_chars == len(boiler.replace(" ", ""))

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import table, texts_of
+from twosite.llm.common import freed, table, texts_of
 
 #: Lines in a sliding window.
 WINDOW = 3
@@ -171,7 +171,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
 
     kind = pages.schema[id_col].dataType.simpleString()
     rows = pages.select(F.col(id_col).alias("id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("binary").alias("html"))
-    return rows.mapInArrow(run, f"id {kind}, url string, text string, n_chars long").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(freed(run), f"id {kind}, url string, text string, n_chars long").withColumnRenamed("id", id_col)
 
 
 def op5_line_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, drop_cut, settle, slices, table
+from twosite.llm.common import cut, drop_cut, freed, settle, slices, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 LENGTH = 400
@@ -264,7 +264,7 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     """Spans of repeated bytes as (id, k, spans), one row per key of `_keyed`."""
     kind = docs.schema[id_col].dataType.simpleString()
     keyed = _keyed(docs, id_col, text_col)
-    marks = cut(keyed.select("id", "k", "text").mapInArrow(_emit_segments(length), f"anchor long, digest long, id {kind}, k long, pos int, lead int, size int, times int, extent int"))
+    marks = cut(keyed.select("id", "k", "text").mapInArrow(freed(_emit_segments(length)), f"anchor long, digest long, id {kind}, k long, pos int, lead int, size int, times int, extent int"))
     shared = marks.groupBy("anchor").agg(F.sum("times").alias("n"), F.min("digest").alias("d0"), F.max("digest").alias("d1")).where("n > 1")
     places = cut(marks.join(shared.select("anchor", (F.col("d0") != F.col("d1")).alias("mixed")), "anchor"))
     drop_cut(marks)
@@ -279,14 +279,14 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     named = wanted.withColumnsRenamed({"id": "want_id", "k": "want_k"})
     same = F.col("k").eqNullSafe(F.col("want_k")) & F.col("id").eqNullSafe(F.col("want_id"))
     held = thin(keyed.select("id", "k", "text"), wanted).join(named, same).select("want", "text")
-    texts = cut(held.mapInArrow(_slice_segments, "anchor long, digest long, lead int, text binary").dropDuplicates(["anchor", "digest"]))
+    texts = cut(held.mapInArrow(freed(_slice_segments), "anchor long, digest long, lead int, text binary").dropDuplicates(["anchor", "digest"]))
 
     sizes = texts.groupBy("anchor").agg(F.count("*").alias("m"))
     many = may_hold(sizes.where(F.col("m") > group_limit).select(F.col("anchor").alias("k")))
     dealt = settled(texts.withColumnRenamed("anchor", "k"))
     small = dealt.where(~many).withColumnRenamed("k", "anchor").repartition("anchor").sortWithinPartitions("anchor")
-    extents = small.mapInArrow(_scan_groups(length), "anchor long, digest long, start int, stop int")
-    windows = dealt.where(many).withColumnRenamed("k", "anchor").mapInArrow(_hash_windows(length), "anchor long, digest long, lead int, shift int, hash long")
+    extents = small.mapInArrow(freed(_scan_groups(length)), "anchor long, digest long, start int, stop int")
+    windows = dealt.where(many).withColumnRenamed("k", "anchor").mapInArrow(freed(_hash_windows(length)), "anchor long, digest long, lead int, shift int, hash long")
     again = windows.groupBy("anchor", "shift", "hash").agg(F.count("*").alias("c")).where("c > 1").select("anchor", "shift", "hash")
     counted = windows.join(again, ["anchor", "shift", "hash"]).select("anchor", "digest", (F.col("lead") + F.col("shift")).alias("start"), (F.col("lead") + F.col("shift") + length).alias("stop"))
     several = distinct.where("n > 1").select("anchor", "digest", F.lit(0).alias("start"), F.col("one.size").alias("stop"))
@@ -350,7 +350,7 @@ def digest_kept(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", t
     rest, met = _with_spans(docs, length, id_col, text_col, group_limit)
     data, none = F.coalesce("text", F.lit(b"")), F.lit(0).cast("long")
     same = rest.select("id", F.octet_length(data).cast("long").alias("n_bytes"), none.alias("n_removed"), none.alias("n_spans"), F.sha2(data, 256).alias("kept_sha256"), F.col("text").cast("string").alias("text"))
-    less = met.select("id", "text", "spans").mapInArrow(run, f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string")
+    less = met.select("id", "text", "spans").mapInArrow(freed(run), f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string")
     return same.unionByName(less).select(F.col("id").alias(id_col), *(names if with_text else names[:-1]))
 
 
@@ -367,7 +367,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id"
 
     rest, met = _with_spans(docs, length, id_col, text_col, group_limit)
     kind = met.schema["rest"].dataType.simpleString()
-    kept = rest.select("rest", F.col("text").cast("string").alias("kept")).unionByName(met.select("rest", "text", "spans").mapInArrow(run, f"rest {kind}, kept string"))
+    kept = rest.select("rest", F.col("text").cast("string").alias("kept")).unionByName(met.select("rest", "text", "spans").mapInArrow(freed(run), f"rest {kind}, kept string"))
     return kept.select(*[(F.col("kept") if c == text_col else F.col("rest").getField(c)).alias(c) for c in docs.columns])
 
 
