@@ -114,3 +114,13 @@ def test_scan_report_and_bytes(spark):
     df = spark.range(0, 100, 1, 4)
     assert sorted(map(tuple, measures.scan_report(df).collect())) == [(i, 25) for i in range(4)]
     assert measures.frame_bytes(df) == 800
+
+
+def test_rounds_of_the_methods(spark):
+    q, spec = workloads.paperlike(spark, SF), BloomSpec(800)
+    rounds = {n: len(run.stages) for n, make in methods(spec).items() for run in [make(q)]}
+    assert rounds == {"db": 3, "db_bloom": 5, "broadcast": 3, "repartition": 3, "repartition_bloom": 5, "zigzag": 8, "zigzag_db_final": 6}
+    run = algorithms.zigzag_join(q, CLUSTER, spec, spec)
+    order = [run.stages.index(x) for x in ("filter on database keys", "lake scan and shuffle, kept on disk", "filter on the lake's keys", "reduced database rows by the shared hash", "join")]
+    assert order == sorted(order)
+    run.release()

@@ -105,7 +105,7 @@ def _bit(place: Column) -> Column:
 def words_table(df: DataFrame, key: Column, spec: BloomSpec) -> DataFrame:
     """Local build and merge: (word, bits) rows of the filter, only words with a bit."""
     rows = df.where(key.isNotNull()).select(F.explode(F.array(*positions(key, spec))).alias("pos"))
-    return rows.groupBy(F.floor(F.col("pos") / 64).cast("long").alias("word")).agg(F.bit_or(_bit(F.pmod(F.col("pos"), F.lit(64)))).alias("bits"))
+    return rows.groupBy(F.shiftright("pos", 6).alias("word")).agg(F.bit_or(_bit(F.pmod(F.col("pos"), F.lit(64)))).alias("bits"))
 
 
 def merge(*words: DataFrame) -> DataFrame:
@@ -191,7 +191,7 @@ class Bloom:
         test = F.lit(True)
         for p in places:
             if self.engine == "words":
-                word = F.get(value, F.floor(p / 64).cast("int"))
+                word = F.get(value, F.shiftright(p, 6).cast("int"))
                 test = test & (word.bitwiseAND(_bit(F.pmod(p, F.lit(64)))) != 0)
             else:
                 part = F.element_at(value, F.call_function("bitmap_bucket_number", p))
