@@ -76,6 +76,28 @@ add("approx_distinct", lambda t: t("lineitem").agg(F.approx_count_distinct("l_or
 add("theta_overlap", lambda t: measures.approx_key_selectivity(t("orders").select(F.col("o_custkey").alias("k")), t("events").select(F.col("user_id").alias("k")), "k"))
 add("hll_keys", lambda t: t("lineitem").agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", 12)).alias("keys")))
 
+
+def _within(t) -> DataFrame:
+    """Whether each sketch is within six of its standard errors of the exact count, over the whole tables."""
+    items, people = t("lineitem"), t("orders").select(F.col("o_custkey").alias("k"))
+    seen = t("events").select(F.col("user_id").alias("k"))
+    theta = measures.approx_key_selectivity(people, seen, "k")
+    near = lambda estimate, exact, error: (F.abs(estimate / exact - 1) < 6 * error).alias("ok")
+    exact = lambda df, c: df.agg(F.count_distinct(c)).scalar()
+    rows = [
+        items.agg(F.approx_count_distinct("l_orderkey", 0.02).alias("e")).select(F.lit("approx_distinct").alias("sketch"), near(F.col("e"), exact(items, "l_orderkey"), 0.02)),
+        items.agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey", 12)).alias("e")).select(F.lit("hll").alias("sketch"), near(F.col("e"), exact(items, "l_partkey"), 0.0163)),
+        theta.select(F.lit("theta").alias("sketch"), near(F.col("keys_db"), exact(people, "k"), 0.0156)),
+        theta.select(F.lit("theta_both").alias("sketch"), near(F.col("keys_both"), exact(people.join(seen, "k", "left_semi"), "k"), 0.05)),
+    ]
+    out = rows[0]
+    for one_row in rows[1:]:
+        out = out.unionByName(one_row)
+    return out
+
+
+add("sketches_within_bounds", _within, "select sketch, true as ok from (values ('approx_distinct'), ('hll'), ('theta'), ('theta_both')) as v(sketch)")
+
 # Windows
 _w = lambda *o: Window.partitionBy("user_id").orderBy(*o)
 add("rank_family", lambda t: t("orders").select("o_orderkey", *[f().over(Window.partitionBy("o_orderpriority").orderBy("o_custkey")).alias(n) for n, f in (("r", F.rank), ("d", F.dense_rank))], F.row_number().over(Window.partitionBy("o_orderpriority").orderBy("o_custkey", "o_orderkey")).alias("rn"), F.round(F.percent_rank().over(Window.partitionBy("o_orderpriority").orderBy("o_custkey")), 6).alias("pr"), F.round(F.cume_dist().over(Window.partitionBy("o_orderpriority").orderBy("o_custkey")), 6).alias("cd")),
@@ -240,16 +262,18 @@ add_session("stream_zigzag_batches", _stream_zigzag, "select c_mktsegment, count
 
 
 def _late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Windows behind a watermark of two days: rows older than it when they come are dropped, and with the last batch open windows stay open."""
+    """Windows behind a watermark of two days: rows older than it when they come are dropped, and with the last batch open windows stay open. What is late is
+    judged by the watermark with which the batch before began, so two batches come before the late rows."""
     source = W.read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     path = shared_path(spark, "late")
-    for part in (source.where("day(ts) > 5"), source.where("day(ts) <= 5")):
+    for part in (source.where("day(ts) > 5 and event_id % 2 = 0"), source.where("day(ts) > 5 and event_id % 2 = 1"), source.where("day(ts) <= 5")):
         part.coalesce(1).write.mode("append").parquet(path)
     stream = ST.file_stream(spark, path, source.schema).withWatermark("ts", "2 days")
     return _plain(ST.run_to_table(ST.tumbling(stream, "ts", "1 day")))
 
 
-add_session("stream_late_rows", _late)
+add_session("stream_late_rows", _late, """select date_trunc('day', ts) as start, count(*) as n from events where day(ts) > 5 group by 1
+having date_trunc('day', ts) + interval 1 day <= (select max(ts) from events where day(ts) > 5) - interval 2 day""")
 
 
 def _rolling(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -258,4 +282,5 @@ def _rolling(spark: SparkSession, sf_dir: str) -> DataFrame:
         return ST.run_to_table(ST.rolling_keys(_events(spark, sf_dir), "user_id", "ts", 4, 60), "update")
 
 
-add_session("stream_rolling_keys", _rolling)
+# No user falls out in 60 days of 30, so the last batch has all users of each shard.
+add_session("stream_rolling_keys", _rolling, "select cast(user_id % 4 as integer) as shard, count(distinct user_id) as keys from events group by 1")
