@@ -100,3 +100,11 @@ def test_batches_are_cut_by_bytes():
     batch = pa.RecordBatch.from_pydict({"id": [1, 2, 3, 4, 5], "text": ["a" * 5, None, "b" * 40, "", "c" * 4]})
     parts = list(slices(batch, "text", 10))
     assert [p["id"].to_pylist() for p in parts] == [[1, 2], [3], [4, 5]] and not list(slices(batch.slice(0, 0), "text"))
+
+
+def test_a_worker_forgets_what_other_operators_kept(monkeypatch):
+    from twosite.llm import common
+
+    forgot = []
+    monkeypatch.setattr(common, "KEPT", {"mine": lambda: forgot.append("mine"), "other": lambda: forgot.append("other")})
+    assert list(common.freed(lambda batches: (b for b in batches), "mine")([1, 2])) == [1, 2] and forgot == ["other"]

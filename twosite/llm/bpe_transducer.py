@@ -8,7 +8,7 @@ the encodings of all prefixes that end inside it, less what they have in common.
 and is emitted at once, so the lookahead is bounded by the longest token. States and arcs are made when first met and kept.
 
 Defined results: null or empty text gives no tokens; any text that UTF-8 can express round-trips; very long matches of the
-split pattern take time in proportion to their length.
+split pattern take time in proportion to their length. A rank file must hold all 256 single bytes; one that lacks some is refused when it is read.
 """
 
 from __future__ import annotations
@@ -19,23 +19,29 @@ import re
 import sys
 import unicodedata
 from collections.abc import Iterable, Iterator
+from itertools import islice
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import table, texts_of
+from twosite.llm.common import KEPT, freed, table, texts_of
 
 #: Words whose ids a worker keeps; the cache starts anew beyond it, which changes no result.
 WORDS_KEPT = 900_000
 #: States that a worker keeps. Beyond it, bytes without an arc are followed without making states.
 STATES_KEPT = 80_000
+#: Pairs of tokens whose verdict a worker keeps; they start anew beyond it, which changes no result.
+PAIRS_KEPT = 1_000_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
     """Rank file: a base64 token and its rank on each line."""
     with open(path, "rb") as lines:
-        return {base64.b64decode(token): int(rank) for token, rank in (line.split() for line in lines if line.strip())}
+        ranks = {base64.b64decode(token): int(rank) for token, rank in (line.split() for line in lines if line.strip())}
+    if lacking := [b for b in range(256) if bytes((b,)) not in ranks]:
+        raise ValueError(f"{path} lacks the single bytes {lacking[:8]}")
+    return ranks
 
 
 class MergeTransducer:
@@ -46,7 +52,6 @@ class MergeTransducer:
         self.spelled = {rank: token for token, rank in ranks.items()}
         self.starts = {token[:n] for token in ranks for n in range(1, len(token))}
         self.pairs: dict[tuple[int, int], bool] = {}
-        self.alone: dict[int, bool] = {}
         root = (b"", -1, ((),))
         self.states = [root]
         self.number = {root: 0}
@@ -72,6 +77,8 @@ class MergeTransducer:
                 known = self.merge_all(self.spelled[right]) == [right]
             else:
                 known = self.merge_all(self.spelled[left] + self.spelled[right]) == [left, right]
+            if len(self.pairs) >= PAIRS_KEPT:
+                self.pairs.clear()
             self.pairs[key] = known
         return known
 
@@ -274,9 +281,9 @@ class ByteBpe:
 
     def decode_stream(self, ids: Iterable[int], chunk: int = 4096) -> Iterator[str]:
         """Text of ids, chunk by chunk; characters that span tokens or chunks come out whole."""
-        stream, spelled, ids = Utf8Stream(), self.machine.spelled, list(ids)
-        for i in range(0, len(ids), chunk):
-            yield stream.feed(b"".join(map(spelled.__getitem__, ids[i : i + chunk])))
+        stream, spelled, ids = Utf8Stream(), self.machine.spelled, iter(ids)
+        while part := [spelled[i] for i in islice(ids, chunk)]:
+            yield stream.feed(b"".join(part))
         yield stream.close()
 
     def decode(self, ids: Iterable[int]) -> str:
@@ -286,6 +293,13 @@ class ByteBpe:
 _LOADED: dict[tuple[str, str], ByteBpe] = {}
 
 
+def _forget() -> None:
+    _LOADED.clear()
+
+
+KEPT["words"] = _forget
+
+
 def loaded(rank_path: str, pattern: str) -> ByteBpe:
     """The worker's encoder for a rank file."""
     if (rank_path, pattern) not in _LOADED:
@@ -304,7 +318,7 @@ def encode_texts(docs: DataFrame, rank_path: str, pattern: str, id_col: str = "d
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([bpe.decode(i) for i in ids], pa.string())], names=["id", "ids", "decoded"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, f"id {kind}, ids array<int>, decoded string").withColumnRenamed("id", id_col)
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(freed(run, "words"), f"id {kind}, ids array<int>, decoded string").withColumnRenamed("id", id_col)
 
 
 def digest_texts(docs: DataFrame, rank_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -327,7 +341,7 @@ def digest_texts(docs: DataFrame, rank_path: str, pattern: str, id_col: str = "d
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text"))
-    return rows.mapInArrow(run, f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(freed(run, "words"), f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("id", id_col)
 
 
 def op4_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:

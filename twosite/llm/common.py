@@ -75,17 +75,32 @@ def let(value, body):
     return F.transform(F.array(value), body)[0]
 
 
-def freed(run: Callable) -> Callable:
-    """`run` for `mapInArrow`: at the end of a partition the worker, which lives on, gives the memory that it freed back to the system."""
+#: How to forget what an operator keeps in a worker from one partition to the next, by its name.
+KEPT: dict[str, Callable[[], None]] = {}
+
+
+def _turn_to(keeps: str) -> None:
+    for name, forget in KEPT.items():
+        if name != keeps:
+            forget()
+
+
+def _give_back() -> None:
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def freed(run: Callable, keeps: str = "") -> Callable:
+    """`run` for `mapInArrow`: a worker that turns to it forgets what other operators kept than `keeps`, and at the end of a partition, as it lives on, gives the memory that it freed back to the system."""
 
     def whole(batches):
+        _turn_to(keeps)
         try:
             yield from run(batches)
         finally:
-            pa.default_memory_pool().release_unused()
-            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-            if trim is not None:
-                trim(0)
+            _give_back()
 
     return whole
 

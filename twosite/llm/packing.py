@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twosite.llm.bpe_transducer import WHITE_SPACE, compile_plain
-from twosite.llm.common import freed, table, texts_of
+from twosite.llm.common import KEPT, freed, table, texts_of
 
 WINDOW = 4096
 CLOSING_ID = 2
@@ -113,6 +113,14 @@ class WordTokenizer:
 _LOADED: dict[str, WordTokenizer] = {}
 
 
+def _forget() -> None:
+    for tokenizer in _LOADED.values():
+        tokenizer.pieces.clear()
+
+
+KEPT["pieces"] = _forget
+
+
 def loaded(path: str) -> WordTokenizer:
     if path not in _LOADED:
         _LOADED[path] = WordTokenizer(path)
@@ -222,11 +230,10 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, id_col: str
                 rows = []
         if rows:
             yield batch_of(rows)
-        tokenizer.pieces.clear()  # the next partition learns its own; the worker may have other work first
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text"))
-    return rows.mapInArrow(freed(run), f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(freed(run, "pieces"), f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long").withColumnRenamed("id", id_col)
 
 
 def op7_sum_of_squares(spark: SparkSession, sf_dir: str) -> DataFrame:
