@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, settle, table
+from twosite.llm.common import cut, freed, settle, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 #: For links by single lines: classes that a rare line is in at most, and its characters at least.
@@ -199,7 +199,7 @@ def _held(classes: DataFrame, by: str) -> DataFrame:
     order = F.struct("first", "c")
     if by == "runs":
         ordered = classes.select(order.alias("order"), "hs", "sizes")
-        return ordered.mapInArrow(_runs, f"order {ordered.schema['order'].dataType.simpleString()}, ks array<bigint>").select("order", F.explode("ks").alias("k"), F.lit(None).cast("int").alias("size"))
+        return ordered.mapInArrow(freed(_runs), f"order {ordered.schema['order'].dataType.simpleString()}, ks array<bigint>").select("order", F.explode("ks").alias("k"), F.lit(None).cast("int").alias("size"))
     lines = classes.select(order.alias("order"), F.explode(F.array_distinct(F.arrays_zip("hs", "sizes"))).alias("x"))
     return lines.where(F.col("x.sizes") >= RARE_CHARS).select("order", F.col("x.hs").alias("k"), F.col("x.sizes").alias("size"))
 
@@ -210,8 +210,9 @@ def _pairs(classes: DataFrame, by: str) -> DataFrame:
     # Only keys travel to find the few that several classes hold.
     links = F.lit(True) if by == "runs" else (F.col("n") <= RARE_CLASSES) | (F.col("size") >= LONG_CHARS)
     several = cut(held.groupBy("k").agg(F.count("*").alias("n"), F.max("size").alias("size")).where((F.col("n") > 1) & links).select("k"))
-    near = thin(held.select("k", "order"), several).join(several, "k", "left_semi")
-    owners = near.groupBy("k").agg(F.min("order").alias("owner"))
+    near = cut(thin(held.select("k", "order"), several).join(several, "k", "left_semi"))
+    # Written first, so that the join below stands alone in its stage and a hot run can be split.
+    owners = cut(near.groupBy("k").agg(F.min("order").alias("owner")))
     return near.join(owners, "k").where(F.col("owner.c") != F.col("order.c")).select(F.col("order.c").alias("c"), F.col("owner.c").alias("owner")).distinct()
 
 
@@ -222,7 +223,7 @@ def _removals(docs: DataFrame, id_col: str, text_col: str, by: str) -> DataFrame
     lines = cut(thin(classes.select(F.xxhash64("c").alias("k"), "c", "hs", "sizes"), paired).drop("k"))
     later = pairs.join(lines, "c")
     both = later.join(lines.select(F.col("c").alias("owner"), F.col("hs").alias("other")), "owner").select("c", "hs", "sizes", "other")
-    spans = both.mapInArrow(_align, "c binary, start int, stop int").groupBy("c").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
+    spans = both.mapInArrow(freed(_align), "c binary, start int, stop int").groupBy("c").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
     counted = F.filter("sizes", lambda x: x > 0)
     whole = (F.size(counted) >= BLOCK_LINES) | (F.aggregate(counted, F.lit(0).cast("long"), lambda a, x: a + x) >= BLOCK_CHARS)
     copied = classes.where((F.col("m") > 1) & whole).select("c", "first", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans"))
