@@ -29,9 +29,13 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return minmax_dedup.keep_one(docs, shingle=5, percent=80)
 
 
+#: Bytes from which a repeated passage goes. Prose of over 50 words takes 280 and more: of 2,080 documents of sf0.1 with such a passage in common with another one, all but 5 lose bytes.
+PASSAGE_BYTES = 280
+
+
 def passage_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without the passages of 400 bytes or more that stand elsewhere too."""
-    out = suffix_repeats.remove_repeats(docs)
+    """Documents without the passages of `PASSAGE_BYTES` or more that stand elsewhere too."""
+    out = suffix_repeats.remove_repeats(docs, PASSAGE_BYTES)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
 
 
