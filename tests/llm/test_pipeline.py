@@ -44,7 +44,7 @@ def test_stages_one_by_one(spark):
 
     rows = [(r.doc_id, (r.text or "").encode()) for r in near.collect()]
     passages = cut(stages["passage_dedup"](spark, near, SF))
-    plain = {k: sha for k, _, _, _, sha in test_suffix_repeats.brute(rows, 400)}
+    plain = {k: sha for k, _, _, _, sha in test_suffix_repeats.brute(rows, corpus_pipeline.PASSAGE_BYTES)}
     out = {r.doc_id: (r.text or "") for r in passages.collect()}
     assert passages.schema == columns and set(out) == {i for i, _ in rows}
     same = sum(hashlib.sha256(t.encode()).hexdigest() == plain[i] for i, t in out.items())

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twosite.llm.common import cut, drop_cut, settle, slices, table
+from twosite.llm.common import cut, drop_cut, freed, settle, slices, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 #: Permutations; a signature has twice as many values.
@@ -180,7 +180,7 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     """One row per document: id, k (row key), n_shingles, component_id, kept."""
     kind = docs.schema[id_col].dataType.simpleString()
     keyed = docs.select(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col).cast("binary"), F.col(id_col)).alias("k"), F.col(text_col).cast("binary").alias("text"))
-    made = keyed.mapInArrow(_signatures(shingle, permutations, bands, width), f"id {kind}, k long, n long, digest binary, bands array<long>")
+    made = keyed.mapInArrow(freed(_signatures(shingle, permutations, bands, width)), f"id {kind}, k long, n long, digest binary, bands array<long>")
     light = cut(made)
     classes = light.where("n > 0").groupBy("digest").agg(F.min(F.struct("k", "n", "bands")).alias("one")).select(F.col("digest").alias("c"), "one.k", "one.n", "one.bands")
     spread = classes.select("c", F.col("k").alias("row"), "n", F.posexplode("bands").alias("band", "key")).withColumn("k", F.xxhash64("key", "band"))
@@ -189,7 +189,7 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     shared = thin(spread.select("k", "c", "row", "n", "band"), full).join(full, "k", "left_semi")
     buckets = cut(shared.select(F.col("k").alias("key"), "band", "c", F.col("row").alias("k"), "n"))
     names = buckets.select("c", "k").distinct()
-    wanted = thin(keyed.where("text is not null"), names).mapInArrow(_full_sets(shingle), "c binary, n long, shingles array<long>")
+    wanted = thin(keyed.where("text is not null"), names).mapInArrow(freed(_full_sets(shingle)), "c binary, n long, shingles array<long>")
     sets = cut(wanted.join(names.select("c"), "c", "left_semi").dropDuplicates(["c"]))
 
     # First a few bands, which join most of a large group; then what still meets in any band.
