@@ -108,3 +108,53 @@ def test_a_worker_forgets_what_other_operators_kept(monkeypatch):
     forgot = []
     monkeypatch.setattr(common, "KEPT", {"mine": lambda: forgot.append("mine"), "other": lambda: forgot.append("other")})
     assert list(common.freed(lambda batches: (b for b in batches), "mine")([1, 2])) == [1, 2] and forgot == ["other"]
+
+
+def crowd(seed, n=150):
+    """Texts around one passage: whole, cut at either end, or with a letter changed."""
+    rng = random.Random(seed)
+    text = lambda k: "".join(rng.choices("abcdefghijklmnop ", k=k))
+    passage, rows = text(640), []
+    for i in range(n):
+        p = passage
+        if i % 3 == 1:
+            p = p[rng.randrange(120) : len(p) - rng.randrange(120)]
+        elif i % 3 == 2:
+            at = rng.randrange(len(p))
+            p = p[:at] + "#" + p[at + 1 :]
+        rows.append((i, text(150) + p + text(150)))
+    return rows
+
+
+@pytest.mark.parametrize("length", [400, 280])
+def test_large_groups_make_few_rows(spark, monkeypatch, length):
+    rows, made = crowd(11), spark.sparkContext.accumulator(0)
+
+    def counted(run, keeps=""):
+        def whole(batches):
+            for batch in run(batches):
+                made.add(batch.num_rows)
+                yield batch
+
+        return whole
+
+    monkeypatch.setattr(S, "freed", counted)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((tuple(r) for r in S.digest_kept(docs, length, group_limit=20).collect()), key=str)
+    assert got == brute([(i, t.encode()) for i, t in rows], length)
+    assert made.value < 150 * len(rows)  # 400 bytes of one anchor have 337 windows
+
+
+def test_bands_hold_every_window_once():
+    rng = random.Random(2)
+    for length in (400, 280, 70):
+        for step in S.BANDS:
+            for _ in range(50):
+                lead = rng.randrange(length - S.GRAM + 1)
+                size = rng.randrange(max(length, lead + S.GRAM), lead + length + 1)
+                windows = []
+                for _, start, stop, c0, c1 in S.band_pieces(size, lead, step, length):
+                    inside = range(start, stop - length + 1)
+                    assert 1 <= len(inside) <= step and all(w <= c0 < c1 <= w + length for w in inside)
+                    windows += inside
+                assert sorted(windows) == list(range(size - length + 1))

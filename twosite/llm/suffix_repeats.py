@@ -12,8 +12,11 @@ equal places, so the occurrences of one anchor, each with the bytes around it th
    in order too. Where they differ, the repeat is left-maximal: each interval gives groups of occurrences, all of them, with left and right extent.
 4. The extents go back to all occurrences by digest, and documents merge their spans.
 
-An anchor with more than `GROUP_LIMIT` distinct segments takes another exact way: its windows are hashed and counted one by one, so that no task holds the group.
-Such anchors are told by a filter of fixed size; what it lets through besides takes that way too, which changes no result.
+An anchor with more than `GROUP_LIMIT` distinct segments is split first, so that no task holds the group. Windows are dealt to bands by how far they reach to the
+right of the anchor. All windows of a band cover its core, so equal windows have equal cores: the part of a segment that a band covers (its piece) goes to the group
+of its core, equal pieces are told by digest, and the distinct ones take step 3. A group that is still too large is split again into narrower bands, down to single
+windows, which are their own core. A passage that many texts share is thus one piece but for its edges, and a segment makes a few rows, not one for each window.
+Such anchors are told by a filter of fixed size; what it lets through besides is split too, which changes no result.
 
 Defined results: null text is empty; texts shorter than `length` hold no repeat; overlapping occurrences count, within a document too;
 repeated rows (same id and text) are copies of each other; a null id is an id like others; columns of any name pass through `remove_repeats`.
@@ -39,6 +42,8 @@ GRAM = 64
 BLOCK, PLACE_BITS = 1 << 19, 20
 #: Distinct segments of an anchor that one task sorts: under 1 MB of text.
 GROUP_LIMIT = 1_000
+#: Windows in a band, split by split. The last is 1: its pieces are single windows.
+BANDS = (32, 4, 1)
 
 _MULTIPLIER = 0x9E3779B97F4A7C15
 
@@ -246,20 +251,74 @@ def _extents(out):
     return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(d, pa.int64()), pa.array(s, pa.int32()), pa.array(e, pa.int32())], names=["anchor", "digest", "start", "stop"])
 
 
-def _hash_windows(length: int):
-    """Every window of a segment: place relative to the anchor, and hash."""
+def band_pieces(size: int, lead: int, step: int, length: int = LENGTH) -> list[tuple[int, int, int, int, int]]:
+    """Pieces of a segment: band, start and stop of the piece, start and stop of the band's core. Every window of the segment lies in exactly one."""
+    out = []
+    # A window is told by its reach: its bytes from the anchor's first on.
+    reach, most = length - lead, size - lead
+    while reach <= most:
+        band = (reach - GRAM) // step
+        least = GRAM + band * step
+        last = min(least + step - 1, length)
+        stop = min(last, most)
+        out.append((band, lead + reach - length, lead + stop, lead + last - length, lead + least))
+        reach = stop + 1
+    return out
+
+
+def _split_segments(step: int, length: int):
+    """Pieces of segments: anchor, digest, core, piece, pos, size, lead, without text. Core tells groups apart, piece the bytes in it."""
 
     def run(batches):
         for batch in batches:
+            rows = []
             for a, d, e, t in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-                view = memoryview(t)
-                n = len(t) - length + 1
-                hashes = np.array([xxhash.xxh3_64_intdigest(view[i : i + length]) for i in range(n)], np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, a)), pa.array(np.full(n, d)), pa.array(np.full(n, e, np.int32)), pa.array((np.arange(n) - e).astype(np.int32)), pa.array(hashes)], names=["anchor", "digest", "lead", "shift", "hash"])
+                view, seed = memoryview(t), a % (1 << 64)
+                for band, start, stop, c0, c1 in band_pieces(len(t), e, step, length):
+                    core = xxhash.xxh3_64_intdigest(view[c0:c1], seed ^ band)
+                    # The lead is part of the piece: pieces of a band may be cut by their segments at other places.
+                    rows.append((a, d, core, xxhash.xxh3_64_intdigest(view[start:stop], e - start), start, stop - start, e - start))
+                if len(rows) > 50_000:
+                    yield _pieces(rows)
+                    rows = []
+            if rows:
+                yield _pieces(rows)
 
     return run
 
 
+def _pieces(rows):
+    a, d, c, p, *small = zip(*rows, strict=True)
+    signed = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in (c, p)]
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(d, pa.int64()), *signed, *[pa.array(x, pa.int32()) for x in small]], names=["anchor", "digest", "core", "piece", "pos", "size", "lead"])
+
+
+def _group_extents(texts: DataFrame, length: int, group_limit: int, bands: tuple[int, ...] = BANDS) -> DataFrame:
+    """Extents (anchor, digest, start, stop) of the repeats among distinct segments of an anchor (anchor, digest, lead, text)."""
+    scan, kind = freed(_scan_groups(length)), "anchor long, digest long, start int, stop int"
+    large = cut(texts.groupBy("anchor").agg(F.count("*").alias("m")).where(F.col("m") > group_limit).select(F.col("anchor").alias("k"))) if bands else None
+    if large is None or large.isEmpty():
+        return texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(scan, kind)
+    many = may_hold(large)
+    dealt = settled(texts.withColumnRenamed("anchor", "k"))
+    small = dealt.where(~many).withColumnRenamed("k", "anchor").repartition("anchor").sortWithinPartitions("anchor")
+    extents = small.mapInArrow(scan, kind)
+
+    wide = dealt.where(many).withColumnRenamed("k", "anchor")
+    pieces = cut(wide.mapInArrow(freed(_split_segments(bands[0], length)), "anchor long, digest long, core long, piece long, pos int, size int, lead int"))
+    distinct = cut(pieces.groupBy("core", "piece").agg(F.count("*").alias("n"), F.min_by(F.struct("anchor", "digest", "pos", "size", "lead"), F.struct("anchor", "digest")).alias("one")))
+    alike = distinct.where("n > 1").select("core", "piece", F.lit(0).alias("start"), F.col("one.size").alias("stop"))
+    mixed = distinct.groupBy("core").agg(F.count("*").alias("m")).where("m > 1").select("core")
+    wanted = distinct.join(mixed, "core").select("one.anchor", "one.digest", "core", "piece", "one.pos", "one.size", "one.lead")
+    parts = cut(
+        wanted.join(wide.select("anchor", "digest", "text"), ["anchor", "digest"])
+        .select(F.col("core").alias("anchor"), F.col("piece").alias("digest"), "lead", F.substring("text", F.col("pos") + 1, F.col("size")).alias("text"))
+    )
+    inner = _group_extents(parts, length, group_limit, bands[1:]).withColumnsRenamed({"anchor": "core", "digest": "piece"})
+    split = pieces.join(alike.unionByName(inner), ["core", "piece"]).select("anchor", "digest", (F.col("pos") + F.col("start")).alias("start"), (F.col("pos") + F.col("stop")).alias("stop"))
+    return extents.unionByName(split)
+
+
 def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> DataFrame:
     """Spans of repeated bytes as (id, k, spans), one row per key of `_keyed`."""
     kind = docs.schema[id_col].dataType.simpleString()
@@ -281,16 +340,9 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     held = thin(keyed.select("id", "k", "text"), wanted).join(named, same).select("want", "text")
     texts = cut(held.mapInArrow(freed(_slice_segments), "anchor long, digest long, lead int, text binary").dropDuplicates(["anchor", "digest"]))
 
-    sizes = texts.groupBy("anchor").agg(F.count("*").alias("m"))
-    many = may_hold(sizes.where(F.col("m") > group_limit).select(F.col("anchor").alias("k")))
-    dealt = settled(texts.withColumnRenamed("anchor", "k"))
-    small = dealt.where(~many).withColumnRenamed("k", "anchor").repartition("anchor").sortWithinPartitions("anchor")
-    extents = small.mapInArrow(freed(_scan_groups(length)), "anchor long, digest long, start int, stop int")
-    windows = dealt.where(many).withColumnRenamed("k", "anchor").mapInArrow(freed(_hash_windows(length)), "anchor long, digest long, lead int, shift int, hash long")
-    again = windows.groupBy("anchor", "shift", "hash").agg(F.count("*").alias("c")).where("c > 1").select("anchor", "shift", "hash")
-    counted = windows.join(again, ["anchor", "shift", "hash"]).select("anchor", "digest", (F.col("lead") + F.col("shift")).alias("start"), (F.col("lead") + F.col("shift") + length).alias("stop"))
+    extents = _group_extents(texts, length, group_limit)
     several = distinct.where("n > 1").select("anchor", "digest", F.lit(0).alias("start"), F.col("one.size").alias("stop"))
-    extents = cut(extents.unionByName(counted).unionByName(several))
+    extents = cut(extents.unionByName(several))
     drop_cut(texts)
 
     unlike = mixed.where("times = 1").join(extents, ["anchor", "digest"]).select("id", "k", (F.col("pos") + F.col("start")).alias("start"), (F.col("pos") + F.col("stop")).alias("stop"))
