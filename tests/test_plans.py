@@ -8,7 +8,7 @@ from twosite.bloom import Bloom, BloomSpec
 from twosite.model import Cluster
 from twosite.plans import advisor, algorithms, measures
 from twosite.plans.planner import settings
-from twosite.queries import CLUSTER, methods, spec_for
+from twosite.queries import CLUSTER, QUERIES, methods, spec_for
 from twosite.transfer import deliver, ship_grouped
 
 SF = "/root/testdata/sf0.001"
@@ -78,6 +78,19 @@ def test_broadcast_sides_are_measured(spark):
     assert "join in the database (auto)" in hinted.stages
 
 
+def test_a_join_too_large_to_broadcast_is_shuffled(spark, monkeypatch):
+    q = workloads.paperlike(spark, SF)
+    want = sorted(map(tuple, algorithms.db_side_join(q, CLUSTER, final="repartition").collect()))
+    for final in ("broadcast_db", "broadcast_lake"):
+        run = algorithms.db_side_join(q, CLUSTER, final=final, most_bytes=50, over="auto")
+        assert "join in the database (auto)" in run.stages and sorted(map(tuple, run.collect())) == want
+    monkeypatch.setattr(algorithms, "small_enough", lambda df, most_bytes: False)
+    for name in ("db_final_broadcast_db", "db_final_broadcast_lake"):
+        assert sorted(map(tuple, QUERIES[name](spark, SF).collect())) == want
+    with pytest.raises(ValueError):
+        algorithms.db_side_join(q, CLUSTER, over="drop")
+
+
 def test_lake_is_scanned_once_but_where_stated(spark):
     db, lake = workloads.stored(spark, SF)
     part = lake.inputFiles()[0].rsplit("/", 2)[1]
