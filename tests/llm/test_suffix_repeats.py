@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 from collections import defaultdict
 
 import pytest
@@ -158,3 +159,43 @@ def test_bands_hold_every_window_once():
                     assert 1 <= len(inside) <= step and all(w <= c0 < c1 <= w + length for w in inside)
                     windows += inside
                 assert sorted(windows) == list(range(size - length + 1))
+
+
+def passages_of(rows, length):
+    """Runs of bytes that repeated windows cover and that have over 50 words, by counting every window."""
+    at, out = defaultdict(list), []
+    for n, (_, data) in enumerate(rows):
+        for i in range(len(data or b"") - length + 1):
+            at[data[i : i + length]].append((n, i))
+    gone = defaultdict(set)
+    for n, i in (x for places in at.values() if len(places) > 1 for x in places):
+        gone[n].update(range(i, i + length))
+    for n, (key, data) in enumerate(rows):
+        runs = "".join("x" if i in gone[n] else " " for i in range(len(data or b"")))
+        spans = [(m.start(), m.end()) for m in re.finditer("x+", runs)]
+        out.append((key, sum(len(data[a:b].split()) > 50 for a, b in spans)))
+    return sorted(out, key=str)
+
+
+def test_passages_beside_the_digest_equal_counting_every_window(spark):
+    rows = sample(11)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    out, raw = S.digest_kept(docs, passage=280).collect(), [(i, None if t is None else t.encode()) for i, t in rows]
+    assert sorted((tuple(r)[:-1] for r in out), key=str) == brute(raw, 400)
+    assert sorted(((r.doc_id, r.n_passages) for r in out), key=str) == passages_of(raw, 280)
+    with pytest.raises(ValueError):
+        S.digest_kept(docs, passage=401)
+
+
+def test_passages_of_over_50_words_under_400_bytes_are_told(spark, tmp_path):
+    rng = random.Random(13)
+    word = lambda: "".join(rng.choices("abcdefghij", k=rng.randrange(4, 8)))
+    prose = lambda n: " ".join(word() for _ in range(n))
+    shared = [prose(55) for _ in range(10)]
+    assert all(280 < len(s) < 398 for s in shared)
+    texts = [f"{prose(40)} {s} {prose(30)}" for s in shared for _ in range(2)] + [prose(120) for _ in range(20)] + [prose(5) + "y" * 350 + prose(5) for _ in range(2)] + ["", None]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    out = {r.doc_id: r for r in S.op2_interval_tree(spark, str(tmp_path)).collect()}
+    assert len(out) == len(texts) and not any(r.n_removed or r.repeated for r in out.values())  # the contract's 400 bytes
+    assert {i for i, r in out.items() if r.has_passage} == {i for i, r in out.items() if r.n_passages == 1} == set(range(20))
+    assert all(out[i].text == t for i, t in enumerate(texts))

@@ -36,6 +36,8 @@ from twosite.llm.common import cut, drop_cut, freed, settle, slices, table
 from twosite.llm.thinning import may_hold, settled, thin
 
 LENGTH = 400
+#: A passage: repeated strings of so many bytes that cover over so many words in a row. Prose of over 50 words takes 280 bytes and more, but often under `LENGTH`.
+PASSAGE, PASSAGE_WORDS = 280, 50
 #: Bytes of a k-gram: a power of two.
 GRAM = 64
 #: Bytes taken at once; the places inside a block fit the low bits of a hash.
@@ -349,11 +351,18 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     return alike.unionByName(unlike).groupBy("id", "k").agg(F.collect_set(F.struct("start", "stop")).alias("spans"))
 
 
-def _with_spans(docs: DataFrame, length: int, id_col: str, text_col: str, group_limit: int) -> tuple[DataFrame, DataFrame]:
-    """Rows of `_keyed` without spans, and those that may have some, with them. Only these are shuffled."""
+def _with_spans(docs: DataFrame, length: int, id_col: str, text_col: str, group_limit: int, passage: int | None = None) -> tuple[DataFrame, DataFrame]:
+    """Rows of `_keyed` without spans, and those that may have some, with them. Only these are shuffled. With `passage`, spans of that length come beside them as `passages`."""
     spans = settle(lambda: repeat_spans(docs, length, id_col, text_col, group_limit).withColumnsRenamed({"id": "span_id", "k": "span_k"}))
+    keys = spans.select(F.col("span_k").alias("k"))
+    if passage is not None:
+        # A repeat holds repeats of every lesser length, so no document has spans alone.
+        wide = settle(lambda: repeat_spans(docs, passage, id_col, text_col, group_limit).select(F.col("id").alias("wide_id"), F.col("k").alias("wide_k"), F.col("spans").alias("passages")))
+        keys = wide.select(F.col("wide_k").alias("k"))
+        both = F.col("wide_k").eqNullSafe(F.col("span_k")) & F.col("wide_id").eqNullSafe(F.col("span_id"))
+        spans = wide.join(spans, both, "left").select(F.col("wide_id").alias("span_id"), F.col("wide_k").alias("span_k"), "spans", "passages")
     rows = settled(_keyed(docs, id_col, text_col))
-    touched = may_hold(spans.select(F.col("span_k").alias("k")))
+    touched = may_hold(keys)
     met = rows.where(touched).join(spans, F.col("k").eqNullSafe(F.col("span_k")) & F.col("id").eqNullSafe(F.col("span_id")), "left")
     return rows.where(~touched), met
 
@@ -371,6 +380,11 @@ def _spans_of(value) -> list[tuple[int, int]]:
     return merged((x["start"], x["stop"]) for x in value or ())
 
 
+def _passages(data: bytes, spans: list[tuple[int, int]]) -> int:
+    """Spans of over `PASSAGE_WORDS` words, by white space."""
+    return sum(len(data[a:b].split()) > PASSAGE_WORDS for a, b in spans)
+
+
 def _whole_chars(data: bytes, spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Spans less the characters that they cover in part."""
     out = []
@@ -383,27 +397,34 @@ def _whole_chars(data: bytes, spans: list[tuple[int, int]]) -> list[tuple[int, i
     return out
 
 
-def digest_kept(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT, with_text: bool = False) -> DataFrame:
-    """One row per document: id, n_bytes, n_removed, n_spans, kept_sha256; `with_text` adds the text that is left, where characters that are covered in part stay whole."""
+def digest_kept(
+    docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT, with_text: bool = False, passage: int | None = None,
+) -> DataFrame:
+    """One row per document: id, n_bytes, n_removed, n_spans, kept_sha256; `with_text` adds the text that is left, where characters that are covered in part stay whole.
+    `passage`, `length` at most, adds n_passages: runs of bytes covered by repeated strings of `passage` bytes that have over `PASSAGE_WORDS` words. They change nothing of what is removed."""
+    if passage is not None and not GRAM <= passage <= length:
+        raise ValueError(f"a passage has {GRAM} to {length} bytes")
 
     def run(batches):
         for batch in (part for whole in batches for part in slices(whole, "text")):
             ids, texts, rows = batch.column(0), batch.column(1), []
-            for i, spans in enumerate(map(_spans_of, batch.column(2).to_pylist())):
+            wide = batch.column(3).to_pylist() if passage is not None else [None] * batch.num_rows
+            for i, (spans, more) in enumerate(zip(map(_spans_of, batch.column(2).to_pylist()), map(_spans_of, wide), strict=True)):
                 raw = texts[i].as_py()
                 data = _bytes_of(raw)
                 left = None if raw is None else _kept(data, _whole_chars(data, spans)).decode("utf-8", "replace")
-                rows.append((len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(_kept(data, spans)).hexdigest(), left))
-            kinds = (pa.int64(),) * 3 + (pa.string(),) * 2
+                rows.append((len(data), sum(b - a for a, b in spans), len(spans), hashlib.sha256(_kept(data, spans)).hexdigest(), left, _passages(data, more)))
+            kinds = (pa.int64(),) * 3 + (pa.string(),) * 2 + (pa.int64(),)
             yield pa.RecordBatch.from_arrays([ids, *[pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)]], names=["id", *names])
 
-    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "text"]
+    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "text", "n_passages"]
+    shown = [n for n in names if (with_text or n != "text") and (passage is not None or n != "n_passages")]
     kind = docs.schema[id_col].dataType.simpleString()
-    rest, met = _with_spans(docs, length, id_col, text_col, group_limit)
+    rest, met = _with_spans(docs, length, id_col, text_col, group_limit, passage)
     data, none = F.coalesce("text", F.lit(b"")), F.lit(0).cast("long")
-    same = rest.select("id", F.octet_length(data).cast("long").alias("n_bytes"), none.alias("n_removed"), none.alias("n_spans"), F.sha2(data, 256).alias("kept_sha256"), F.col("text").cast("string").alias("text"))
-    less = met.select("id", "text", "spans").mapInArrow(freed(run), f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string")
-    return same.unionByName(less).select(F.col("id").alias(id_col), *(names if with_text else names[:-1]))
+    same = rest.select("id", F.octet_length(data).cast("long").alias("n_bytes"), none.alias("n_removed"), none.alias("n_spans"), F.sha2(data, 256).alias("kept_sha256"), F.col("text").cast("string").alias("text"), none.alias("n_passages"))
+    less = met.select("id", "text", "spans", *(["passages"] if passage is not None else [])).mapInArrow(freed(run), f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string, n_passages long")
+    return same.unionByName(less).select(F.col("id").alias(id_col), *shown)
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", group_limit: int = GROUP_LIMIT) -> DataFrame:
@@ -424,5 +445,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id"
 
 
 def op2_interval_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Repeats of 400 bytes removed from every document: counts and digests, the text that is left, and whether something went."""
-    return digest_kept(table(spark, sf_dir, "documents"), with_text=True).withColumn("repeated", F.col("n_removed") > 0)
+    """Repeats of 400 bytes removed from every document: counts and digests, the text that is left, and whether something went. Beside them, how many passages
+    of over 50 words it shares with another place, also those of under 400 bytes, which stay."""
+    out = digest_kept(table(spark, sf_dir, "documents"), with_text=True, passage=PASSAGE)
+    return out.withColumn("repeated", F.col("n_removed") > 0).withColumn("has_passage", F.col("n_passages") > 0)
