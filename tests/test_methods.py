@@ -239,6 +239,19 @@ def test_remote_read_covers_the_whole_table(spark):
     assert sum(got.values()) == flagged.count() and len(got) > 4
 
 
+def test_remote_read_equals_its_sql_below_zero(spark, tmp_path):
+    import duckdb
+    from twosite.relational import ORACLES, QUERIES
+
+    keys = [None, -20001, -10000, -9999, -5001, -5000, -4999, -1, 0, 1, 4999, 5000, 9999, 10000, 19999]
+    for name, some in (("both", keys), ("below", [k for k in keys if k is not None and k < 0]), ("null", [None]), ("none", [])):
+        spark.createDataFrame([(k, f) for k in some for f in ("R", "A")], "l_orderkey long, l_returnflag string").write.parquet(f"{tmp_path}/{name}/lineitem.parquet")
+        got = [(r.part, r.n) for r in QUERIES["udtf_remote_read"](spark, f"{tmp_path}/{name}").collect()]
+        con = duckdb.connect()
+        con.sql(f"create view lineitem as select * from '{tmp_path}/{name}/lineitem.parquet/*.parquet'")
+        assert sorted(got) == sorted(con.sql(ORACLES["udtf_remote_read"]).fetchall())
+
+
 def test_figures_cover_their_grids():
     from twosite.queries import FIGURES, QUERIES, feasible
 
